@@ -15,6 +15,7 @@ from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -210,26 +211,14 @@ def drop_contaminated(docs: DataFrame, items: DataFrame, least: float = LEAST, m
 
 def _clean(sent, least: float):
     @F.pandas_udf("boolean")
-    def clean(texts):
-        import pandas as pd
-
-        index, powers = _index_of(sent), Powers()
-        return pd.Series([not any(index.matches(plain_words(t.encode() if t else None), powers, least)) for t in texts], dtype=bool)
+    def clean(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        index, powers = Index(sent.value), Powers()  # once for each task
+        for texts in batches:
+            yield pd.Series([not any(index.matches(plain_words(t.encode() if t else None), powers, least)) for t in texts], dtype=bool)
 
     return clean
 
 
-_BUILT: dict[int, Index] = {}
-
-
-def _index_of(sent) -> Index:
-    """The index of a broadcast block, built once in each worker."""
-    if sent.id not in _BUILT:
-        _BUILT.clear()
-        _BUILT[sent.id] = Index(sent.value)
-    return _BUILT[sent.id]
-
-
 def query(spark, sf_dir: str) -> DataFrame:
     """Every document and benchmark item of which it holds four fifths."""
     return contained(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark", "item_id", "text"))

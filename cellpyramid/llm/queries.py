@@ -2,13 +2,18 @@
 
 from __future__ import annotations
 
-from . import decontaminate, langid, licenses, pieces, simhash
+from . import chat, decontaminate, html_text, langid, licenses, pieces, pii, quality, simhash, token_shards
 
 QUERIES = {
     "op1_decontamination": decontaminate.query,
     "op2_licenses": licenses.query,
     "op3_sentencepiece": pieces.query,
     "op4_simhash": simhash.query,
+    "op5_html_text": html_text.query,
+    "op6_chat": chat.query,
+    "op7_pii": pii.query,
+    "op8_token_shards": token_shards.query,
+    "op9_quality": quality.query,
     "op10_langid": langid.query,
 }
 

@@ -203,13 +203,11 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 2, sample: in
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` whose doc_id is the smallest of its near-duplicate component, with all their columns.
 
-    Of rows that repeat a kept doc_id, all stay when their text is the kept one's only if they are the same row: repeated
-    whole rows are reduced to one. Rows without a doc_id stay only when no row of their component has one.
+    Rows that repeat a kept doc_id are reduced to one. Rows without a doc_id cannot be named by a component and stay.
     """
-    found = near_duplicates(docs)
+    found = near_duplicates(docs.where("doc_id is not null"))
     kept = found.where("doc_id = component_id").select("doc_id").distinct()
-    alone = docs.where("doc_id is null")
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(alone)
+    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(docs.where("doc_id is null")).select(*docs.columns)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
