@@ -11,6 +11,7 @@ classes up to 16 shingles use the whole set as signature and miss nothing. Candi
 
 from __future__ import annotations
 
+import zlib
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -24,8 +25,7 @@ from .common import map_rows, plain_words, raw, table
 
 WIDTH, LEAST = 5, 0.8
 BINS = 64
-_ODD, _NONE = 0x9E3779B97F4A7C15, np.uint64(0xFFFFFFFFFFFFFFFF)
-_SEGMENT = 1 << 17  #: words hashed at a time
+_ODD, _NONE = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
 def shingles(words: list[bytes], width: int = WIDTH) -> list[bytes]:
@@ -35,47 +35,21 @@ def shingles(words: list[bytes], width: int = WIDTH) -> list[bytes]:
     return [b" ".join(s) for s in zip(*(words[i:] for i in range(width)))]
 
 
-class Powers:
-    """Powers of an odd number and of its inverse modulo 2**64, as long as asked for so far."""
-
-    def __init__(self):
-        self.up = self.down = np.ones(1, np.uint64)
-
-    def upto(self, n: int) -> tuple[np.ndarray, np.ndarray]:
-        if len(self.up) < n:
-            size = 1 << max(16, (n - 1).bit_length())
-            inverse = pow(_ODD, -1, 1 << 64)
-            with np.errstate(over="ignore"):
-                self.up, self.down = (
-                    np.cumprod(np.concatenate([[1], np.full(size - 1, x, np.uint64)]).astype(np.uint64)) for x in (_ODD, inverse)
-                )
-        return self.up, self.down
-
-
-def span_hashes(words: list[bytes], powers: Powers, width: int = WIDTH) -> np.ndarray:
-    """A 64-bit hash of each shingle: prefix sums of a polynomial over the bytes, mixed. Equal shingles, equal hashes."""
+def span_hashes(words: list[bytes], width: int = WIDTH) -> np.ndarray:
+    """A 64-bit hash of each shingle, a polynomial over its words' checksums, mixed. Equal shingles, equal hashes."""
     if len(words) < width:
-        return _spans([len(w) for w in words], b" ".join(words), powers, max(1, len(words))) if words else np.empty(0, np.uint64)
-    parts = []
-    for at in range(0, len(words) - width + 1, _SEGMENT):
-        own = words[at : at + _SEGMENT + width - 1]
-        parts.append(_spans(np.fromiter(map(len, own), np.int64, len(own)), b" ".join(own), powers, width))
-    return np.concatenate(parts)
-
-
-def _spans(sizes, joined: bytes, powers: Powers, width: int) -> np.ndarray:
-    ends = np.cumsum(np.asarray(sizes) + 1) - 1
-    starts = np.concatenate([[0], ends[:-1] + 1])[: len(ends) - width + 1]
-    ends = ends[width - 1 :]
-    up, down = powers.upto(len(joined) + 1)
-    total = np.zeros(len(joined) + 1, np.uint64)
-    np.cumsum((np.frombuffer(joined, np.uint8).astype(np.uint64) + np.uint64(1)) * up[: len(joined)], out=total[1:])
-    h = (total[ends] - total[starts]) * down[starts]
-    h += (ends - starts).astype(np.uint64)
-    for shift, by in ((33, 0xFF51AFD7ED558CCD), (29, 0xC4CEB9FE1A85EC53)):
-        h ^= h >> np.uint64(shift)
-        h *= np.uint64(by)
-    return h ^ (h >> np.uint64(32))
+        return np.empty(0, np.uint64)
+    w = np.fromiter(map(zlib.crc32, words), np.uint64, len(words))
+    n = len(words) - width + 1
+    h = w[:n].copy()
+    for k in range(1, width):
+        h *= _ODD
+        h += w[k : n + k]
+    h *= _ODD
+    h ^= h >> np.uint64(29)
+    h *= np.uint64(0xBF58476D1CE4E5B9)
+    h ^= h >> np.uint64(32)
+    return h
 
 
 def size_class(n: int) -> int:
@@ -86,7 +60,6 @@ class Index:
     """Items of one block: values of each size class, and the items' exact shingles."""
 
     def __init__(self, items: list[tuple[int, str]]):
-        powers = Powers()
         self.exact: list[frozenset[bytes]] = []
         self.ids: list[int] = []
         self.short: dict[bytes, list[int]] = defaultdict(list)
@@ -103,7 +76,7 @@ class Index:
                 self.short[b" ".join(words)].append(k)
                 continue
             c = size_class(len(own))
-            h = np.unique(span_hashes(words, powers))
+            h = np.unique(span_hashes(words))
             for v in h if c <= 4 else _bin_minima(h, np.zeros(len(h), np.int64), 1)[0]:
                 if v != _NONE:
                     values[c][int(v)].append(k)
@@ -133,12 +106,12 @@ class Index:
                 found.update(own.get(v, ()))
         return found
 
-    def matches(self, words: list[bytes], powers: Powers, least: float) -> Iterator[tuple[int, int, int]]:
+    def matches(self, words: list[bytes], least: float) -> Iterator[tuple[int, int, int]]:
         """``(item_id, shared shingles, shingles)`` of every item contained in the document by ``least`` or more."""
         if len(words) < WIDTH:
             found = set(self.short.get(b" ".join(words), ())) if words else set()
         else:
-            found = self.candidates(span_hashes(words, powers)) if self.classes else set()
+            found = self.candidates(span_hashes(words)) if self.classes else set()
         if found:
             own = set(shingles(words))
             for k in sorted(found):
@@ -181,13 +154,13 @@ def contained(docs: DataFrame, items: DataFrame, least: float = LEAST, most_char
         sent = docs.sparkSession.sparkContext.broadcast(block)
 
         def make(sent=sent):
-            index, powers = Index(sent.value), Powers()
+            index = Index(sent.value)
 
             def work(batch: pa.RecordBatch) -> dict:
                 rows = [
                     (d, *m)
                     for d, t in zip(batch.column("doc_id").to_pylist(), raw(batch, "text"))
-                    for m in index.matches(plain_words(t), powers, least)
+                    for m in index.matches(plain_words(t), least)
                 ]
                 return dict(zip(("doc_id", "item_id", "shared", "item_shingles"), map(list, zip(*rows)) if rows else ([],) * 4))
 
@@ -212,9 +185,9 @@ def drop_contaminated(docs: DataFrame, items: DataFrame, least: float = LEAST, m
 def _clean(sent, least: float):
     @F.pandas_udf("boolean")
     def clean(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        index, powers = Index(sent.value), Powers()  # once for each task
+        index = Index(sent.value)  # once for each task
         for texts in batches:
-            yield pd.Series([not any(index.matches(plain_words(t.encode() if t else None), powers, least)) for t in texts], dtype=bool)
+            yield pd.Series([not any(index.matches(plain_words(t.encode() if t else None), least)) for t in texts], dtype=bool)
 
     return clean
 
