@@ -50,7 +50,7 @@ def map_rows(
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             if batch.num_rows:
                 columns = work(batch)
                 yield pa.RecordBatch.from_arrays(
@@ -60,6 +60,13 @@ def map_rows(
     return df.mapInArrow(run, schema)
 
 
+def slices(batch: pa.RecordBatch, most_bytes: int = 8_000_000) -> Iterator[pa.RecordBatch]:
+    """A batch in slices of about so many bytes, so that what a task holds does not follow the batch size."""
+    step = max(1, int(batch.num_rows * most_bytes / max(1, batch.nbytes)))
+    for at in range(0, batch.num_rows, step):
+        yield batch.slice(at, step)
+
+
 def raw(batch: pa.RecordBatch, column: str) -> list[bytes | None]:
     """UTF-8 bytes of a string column, without decoding."""
     return batch.column(column).cast(pa.binary()).to_pylist()

@@ -160,7 +160,7 @@ def _inside(model: Model, piece: str) -> dict[str, float]:
 class Encoder:
     """Ids of words, with bounded caches."""
 
-    def __init__(self, model: Model, cached: int = 400_000):
+    def __init__(self, model: Model, cached: int = 150_000):
         self.model, self.cached = model, cached
         self.stable: dict[tuple[str, str], bool] = {}
         self.halves: dict[str, tuple[str, str] | None] = {}
