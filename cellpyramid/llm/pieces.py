@@ -160,7 +160,7 @@ def _inside(model: Model, piece: str) -> dict[str, float]:
 class Encoder:
     """Ids of words, with bounded caches."""
 
-    def __init__(self, model: Model, cached: int = 150_000):
+    def __init__(self, model: Model, cached: int = 200_000):
         self.model, self.cached = model, cached
         self.stable: dict[tuple[str, str], bool] = {}
         self.halves: dict[str, tuple[str, str] | None] = {}
@@ -172,6 +172,7 @@ class Encoder:
                 node = node.setdefault(ch, {})
             node[""] = p
         self.words: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
         self.spans: dict[int, list[int]] = {}
 
     # -- words ---------------------------------------------------------------------------------------
@@ -247,7 +248,7 @@ class Encoder:
                     before = back[at][0]
                     ok = stable.get((before, piece)) if before else True
                     if ok is None:
-                        if len(stable) >= 2 * self.cached:
+                        if len(stable) >= 3 * self.cached:
                             stable.clear()
                         ok = stable[before, piece] = self._stable(before, piece)
                     if ok:
@@ -311,10 +312,11 @@ class Encoder:
         cut = [None if t is None else self.split(t) for t in texts]
         seen = set().union(*filter(None, cut))
         fresh = seen - self.words.keys()
-        if len(self.words) + len(fresh) > self.cached:
-            self.words.clear()
-            fresh = seen
-        self._learn(fresh)
+        if len(self.words) + len(fresh) > self.cached:  # a new generation; words still in use come along from the last
+            self.older, self.words, fresh = self.words, {}, seen
+        known = fresh & self.older.keys()
+        self.words.update((w, self.older[w]) for w in known)
+        self._learn(fresh - known)
         ids = self.words.__getitem__
         return [None if c is None else list(chain.from_iterable(map(ids, c))) for c in cut]
 
