@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, map_rows, shared_folder, table
+from .common import map_rows, shared_folder, table
 
 DEFAULT_VOCABULARY = os.environ.get("TIKTOKEN_VOCABULARY", "/opt/tokenizers/byte_bpe_multi_50k.tiktoken")
 # Fixed value: how the public byte-level vocabularies cut text before merging.
@@ -124,24 +124,31 @@ class Tokeniser:
 
 
 def sequences(docs: DataFrame, vocabulary: str, layout: Layout) -> DataFrame:
-    """``(doc_id, seq_no, n_tokens, payload)``: a document's ids and the end id, cut to length; the rest of the last is zeros."""
+    """``(doc_id, seq_no, n_tokens, payload)``: the ids of a slice's documents, each with the end id, laid end to end and cut
+    to length. doc_id is the document that the sequence starts in, seq_no how many sequences started in it before; only the
+    last sequence of a slice is filled up with zeros."""
 
     def make():
         tokeniser = Tokeniser(vocabulary)
 
         def work(batch: pa.RecordBatch) -> dict:
-            ids, numbers, sizes, payloads = [], [], [], []
+            docs_, parts = [], []
             for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                if text is None:
-                    continue
-                tokens = np.array([*tokeniser.encode(text), tokeniser.end], np.uint16)
-                for k, at in enumerate(range(0, len(tokens), layout.length)):
-                    own = tokens[at : at + layout.length]
-                    ids.append(doc)
-                    numbers.append(k)
-                    sizes.append(len(own))
-                    payloads.append(own.astype("<u2").tobytes().ljust(layout.stride, b"\0"))
-            return {"doc_id": ids, "seq_no": numbers, "n_tokens": sizes, "payload": payloads}
+                if text is not None:
+                    docs_.append(doc)
+                    parts.append(np.array([*tokeniser.encode(text), tokeniser.end], np.uint16))
+            if not parts:
+                return {"doc_id": [], "seq_no": [], "n_tokens": [], "payload": []}
+            stream, starts = np.concatenate(parts), np.cumsum([0] + [len(p) for p in parts[:-1]])
+            at = np.arange(0, len(stream), layout.length)
+            owner = np.searchsorted(starts, at, side="right") - 1
+            first = np.concatenate([[True], owner[1:] != owner[:-1]])
+            numbers = np.arange(len(at)) - np.maximum.accumulate(np.where(first, np.arange(len(at)), 0))
+            own = [stream[k : k + layout.length] for k in at]
+            return {
+                "doc_id": [docs_[k] for k in owner], "seq_no": numbers.tolist(), "n_tokens": [len(x) for x in own],
+                "payload": [x.astype("<u2").tobytes().ljust(layout.stride, b"\0") for x in own],
+            }
 
         return work
 
@@ -167,13 +174,16 @@ def number_densely(rows: DataFrame, name: str) -> DataFrame:
 def write_shards(docs: DataFrame, folder: str, vocabulary: str = DEFAULT_VOCABULARY, layout: Layout = Layout()) -> DataFrame:
     """Write the shards of ``docs(doc_id, text)`` to ``folder`` and list them: a row for each sequence.
 
-    Rows: doc_id, seq_no, n_tokens, slot, shard, byte_offset, crc32 of the payload. Null texts have no sequences, empty
-    ones have one of the end id alone; repeated rows have their own sequences; an empty table writes nothing. ``folder`` is
+    Rows: doc_id, seq_no, n_tokens, slot, shard, byte_offset, crc32 of the payload. Null texts have no ids, empty
+    ones the end id alone; repeated rows are repeated; an empty table writes nothing. ``folder`` is
     a URI or path that all executors reach. A task writes a shard under a private name and renames it, so lost or repeated
-    tasks leave whole shards only. Sequences are checkpointed before they are numbered: a task that runs again sees the
-    same numbers.
+    tasks leave whole shards only. Sequences are stored before they are numbered, and the numbers follow the stored files, so
+    a task that runs again sees the same ones.
     """
-    made = durable(sequences(docs, vocabulary, layout))
+    spark = docs.sparkSession
+    kept = f"{shared_folder(spark)}/sequences-{uuid.uuid4().hex}"
+    sequences(docs, vocabulary, layout).write.option("compression", "zstd").parquet(kept)
+    made = spark.read.parquet(kept)
     total = made.count()
     order = Permutation(max(1, total), layout.key)
 
