@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..operators import fit as fits
 from ..operators import grid, stats
+from ..operators.components import durable
 from ..spec import BuildOptions, GridSpec
 
 
@@ -40,6 +41,13 @@ class Pyramid:
             levels[level] = stats.roll_up(levels[level + 1], spec, options.attrs, options)
         return cls(spec, options, dict(sorted(levels.items())))
 
+    def checkpoint(self) -> Pyramid:
+        """Write every level to the session's checkpoint folder, from the bottom up: later plans scan it and no lineage grows."""
+        levels = {self.spec.levels: durable(self.levels[self.spec.levels])}
+        for level in range(self.spec.levels - 1, 0, -1):
+            levels[level] = durable(stats.roll_up(levels[level + 1], self.spec, self.options.attrs, self.options))
+        return Pyramid(self.spec, self.options, dict(sorted(levels.items())))
+
     def persist(self) -> Pyramid:
         """Keep all levels in memory, spilling to disk; each is computed from the one below."""
         for level in sorted(self.levels, reverse=True):
