@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..spec import GridSpec, Interval, RegionQuery, number
 from . import grid
-from .components import connected
+from .components import connected, durable
 
 
 def reach(c: float, side: float, f: float = 1.0) -> float:
@@ -28,7 +28,7 @@ def _links(a: DataFrame, b: DataFrame, spec: GridSpec, offsets: list[tuple[int,
 def contiguous(live: DataFrame, spec: GridSpec, contiguity: str = "edge", engine: str = "auto") -> DataFrame:
     """``live`` with region_id, the smallest key of the region's cells. edge: four neighbours, corner: eight."""
     half = {"edge": [(1, 0), (0, 1)], "corner": [(1, 0), (0, 1), (1, 1), (1, -1)]}[contiguity]
-    nodes = live.withColumn("node", grid.key(spec))
+    nodes = durable(live.withColumn("node", grid.key(spec)))  # asked several times; the descent runs once
     at = nodes.select("node", *spec.indexes)
     found = connected(at.select("node"), _links(at, at, spec, half), engine)
     return nodes.join(found, "node").withColumnRenamed("component", "region_id").withColumnRenamed("node", "cell")
@@ -44,11 +44,12 @@ def grow(live: DataFrame, bottom: DataFrame, spec: GridSpec, c: float, d: float,
     offsets = grid.cells_in_reach(d, spec.cell_side)
     area = math.pi * d * d if disc_area == "circle" else len(offsets) * spec.area
     x, y = spec.indexes
+    live = durable(live)
     nodes = live.select(grid.key(spec).alias("node"), x, y, "n")
     steps = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i, j in offsets])).alias("o")
     asked = nodes.select("node", x, y, steps).select("node", (F.col(x) + F.col("o.i")).alias(x), (F.col(y) + F.col("o.j")).alias(y))
     around = asked.join(bottom.select(x, y, F.col("n").alias("k")), [x, y]).groupBy("node").agg(F.sum("k").alias("around"))
-    judged = nodes.join(around, "node").withColumn("is_core", F.col("around") >= c * area - 1e-9)
+    judged = durable(nodes.join(around, "node").withColumn("is_core", F.col("around") >= c * area - 1e-9))
     core = judged.where("is_core").select("node", x, y)
     half = [o for o in offsets if o > (0, 0)]
     roots = connected(core.select("node"), _links(core, core, spec, half), engine).withColumnRenamed("component", "region_id")
