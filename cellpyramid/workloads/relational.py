@@ -208,7 +208,7 @@ def fn_math(spark, sf_dir):
     return t.groupBy((F.col("l_orderkey") % 10).alias("k")).agg(F.round(F.avg(F.sqrt(d("l_quantity")) + F.ln(1 + d("l_extendedprice")) + F.abs(F.pow(d("l_discount"), 2))), 6).alias("v"))
 
 
-@register("fn_array", "SELECT label, round(avg(list_sum(list_transform(embedding, x -> x::DOUBLE * x::DOUBLE))), 4) AS norm2, round(avg(list_max(embedding))::DOUBLE, 4) AS top FROM embeddings GROUP BY label")
+@register("fn_array", "SELECT label, round(avg(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE))), 4) AS norm2, round(avg(list_max(embedding))::DOUBLE, 4) AS top FROM embeddings GROUP BY label")
 def fn_array(spark, sf_dir):
     e = read(spark, sf_dir, "embeddings", "label", "embedding")
     norm = F.aggregate(F.transform("embedding", lambda x: x.cast("double") * x.cast("double")), F.lit(0.0), lambda a, x: a + x)
@@ -219,7 +219,7 @@ def fn_array(spark, sf_dir):
 def fn_map(spark, sf_dir):
     """Statistics as a map, as the API shows them."""
     e = read(spark, sf_dir, "events", "event_type", "value").groupBy("event_type").agg(F.count("*").alias("n"), F.avg("value").alias("m"))
-    m = F.map_from_entries(F.array(F.struct(F.lit("n"), F.col("n").cast("double")), F.struct(F.lit("m"), F.col("m"))))
+    m = F.map_from_entries(F.array(F.struct(F.lit("n").alias("k"), F.col("n").cast("double").alias("v")), F.struct(F.lit("m").alias("k"), F.col("m").alias("v"))))
     return e.select("event_type", m.alias("s")).select("event_type", F.element_at("s", "n").cast("long").alias("k_n"), F.round(F.element_at("s", "m"), 6).alias("k_m"))
 
 
