@@ -84,7 +84,7 @@ class Permutation:
 
 
 class Tokeniser:
-    """Byte-level ids with a bounded cache of chunks that the pattern never joins."""
+    """Byte-level ids, packed two bytes each, with a bounded cache of words that a space leads."""
 
     def __init__(self, path: str, cached: int = 200_000):
         import tiktoken
@@ -93,20 +93,23 @@ class Tokeniser:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.encoding = tiktoken.Encoding("ids", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
         self.end, self.cached = len(ranks), cached  # the first free id ends a document
-        self.ids: dict[str, list[int]] = {}
+        self.words = _Words(self.whole)
 
-    def encode(self, text: str) -> list[int]:
+    def whole(self, text: str) -> bytes:
+        return np.array(self.encoding.encode_ordinary(text), "<u2").tobytes()
+
+    def packed(self, text: str) -> bytes:
         """Ids as the whole text would give. A space with a word behind it starts a new piece, so words are looked up."""
-        out: list[int] = []
-        if len(self.ids) > self.cached:
-            self.ids.clear()
-        known, whole = self.ids, self.encoding.encode_ordinary
-        for chunk in self._chunks(text):
-            ids = known.get(chunk)
-            if ids is None:
-                ids = known[chunk] = whole(chunk)
-            out += ids
-        return out
+        if len(self.words) > self.cached:
+            self.words.clear()
+        first, *words = text.split(" ")
+        try:
+            return self.whole(first) + b"".join(map(self.words.__getitem__, words))
+        except _InsideBlanks:
+            return b"".join(self.words[c[1:]] if c[0] == " " and c[1:2].strip() else self.whole(c) for c in self._chunks(text))
+
+    def encode(self, text: str) -> list[int]:
+        return np.frombuffer(self.packed(text), "<u2").tolist()
 
     @staticmethod
     def _chunks(text: str):
@@ -123,20 +126,49 @@ class Tokeniser:
             yield held
 
 
+class _InsideBlanks(Exception):
+    """A space is followed by another blank, so the text may not be cut at every space."""
+
+
+class _Words(dict):
+    """Packed ids of words with the space before them, made when first asked for."""
+
+    def __init__(self, whole):
+        super().__init__()
+        self.whole = whole
+
+    def __missing__(self, word: str) -> bytes:
+        if not word or word[0].isspace():
+            raise _InsideBlanks
+        ids = self[word] = self.whole(" " + word)
+        return ids
+
+
+_LOADED: dict[str, Tokeniser] = {}
+
+
+def _tokeniser(path: str) -> Tokeniser:
+    """One for each worker process and vocabulary, kept over tasks."""
+    if path not in _LOADED:
+        _LOADED[path] = Tokeniser(path)
+    return _LOADED[path]
+
+
 def sequences(docs: DataFrame, vocabulary: str, layout: Layout) -> DataFrame:
     """``(doc_id, seq_no, n_tokens, payload)``: the ids of a slice's documents, each with the end id, laid end to end and cut
     to length. doc_id is the document that the sequence starts in, seq_no how many sequences started in it before; only the
     last sequence of a slice is filled up with zeros."""
 
     def make():
-        tokeniser = Tokeniser(vocabulary)
+        tokeniser = _tokeniser(vocabulary)
+        end = np.array([tokeniser.end], "<u2").tobytes()
 
         def work(batch: pa.RecordBatch) -> dict:
             docs_, parts = [], []
             for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
                 if text is not None:
                     docs_.append(doc)
-                    parts.append(np.array([*tokeniser.encode(text), tokeniser.end], np.uint16))
+                    parts.append(np.frombuffer(tokeniser.packed(text) + end, "<u2"))
             if not parts:
                 return {"doc_id": [], "seq_no": [], "n_tokens": [], "payload": []}
             stream, starts = np.concatenate(parts), np.cumsum([0] + [len(p) for p in parts[:-1]])
@@ -147,7 +179,7 @@ def sequences(docs: DataFrame, vocabulary: str, layout: Layout) -> DataFrame:
             own = [stream[k : k + layout.length] for k in at]
             return {
                 "doc_id": [docs_[k] for k in owner], "seq_no": numbers.tolist(), "n_tokens": [len(x) for x in own],
-                "payload": [x.astype("<u2").tobytes().ljust(layout.stride, b"\0") for x in own],
+                "payload": [x.tobytes().ljust(layout.stride, b"\0") for x in own],
             }
 
         return work
