@@ -13,10 +13,13 @@ import hashlib
 import os
 import uuid
 import zlib
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -203,14 +206,17 @@ def number_densely(rows: DataFrame, name: str) -> DataFrame:
     return marked.join(F.broadcast(begin), part == F.col("__p")).withColumn(name, F.col("__start") + inside).drop("__id", "__p", "__start")
 
 
-def write_shards(docs: DataFrame, folder: str, vocabulary: str = DEFAULT_VOCABULARY, layout: Layout = Layout()) -> DataFrame:
+def write_shards(
+    docs: DataFrame, folder: str, vocabulary: str = DEFAULT_VOCABULARY, layout: Layout = Layout(), most_ranges: int = 50_000, sample: int = 2000
+) -> DataFrame:
     """Write the shards of ``docs(doc_id, text)`` to ``folder`` and list them: a row for each sequence.
 
     Rows: doc_id, seq_no, n_tokens, slot, shard, byte_offset, crc32 of the payload. Null texts have no ids, empty
     ones the end id alone; repeated rows are repeated; an empty table writes nothing. ``folder`` is
     a URI or path that all executors reach. A task writes a shard under a private name and renames it, so lost or repeated
     tasks leave whole shards only. Sequences are stored before they are numbered, and the numbers follow the stored files, so
-    a task that runs again sees the same ones.
+    a task that runs again sees the same ones. Payloads are shuffled once, each compressed under a dictionary fitted on
+    ``sample`` of them (it decides the size only), in at most ``most_ranges`` tasks of consecutive shards.
     """
     spark = docs.sparkSession
     kept = f"{shared_folder(spark)}/sequences-{uuid.uuid4().hex}"
@@ -220,22 +226,30 @@ def write_shards(docs: DataFrame, folder: str, vocabulary: str = DEFAULT_VOCABUL
     order = Permutation(max(1, total), layout.key)
 
     @F.pandas_udf("long")
-    def slot_of(numbers):
-        import pandas as pd
-
+    def slot_of(numbers: pd.Series) -> pd.Series:
         return pd.Series(order.slots(numbers.to_numpy()))
 
-    slotted = number_densely(made, "__n").withColumn("slot", slot_of("__n")).drop("__n")
+    codec = Codec.fitted([bytes(r["payload"]) for r in made.select("payload").limit(sample).collect()])
+
+    @F.pandas_udf("binary")
+    def squeezed(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        compress = codec.compressor()
+        for payloads in batches:
+            yield payloads.map(compress)
+
+    slotted = number_densely(made, "__n").withColumn("slot", slot_of("__n")).withColumn("payload", squeezed("payload")).drop("__n")
     shards = max(1, -(-total // layout.per_shard))
-    placed = slotted.withColumn("shard", F.floor(F.col("slot") / layout.per_shard).cast("long")).repartitionByRange(shards, "shard").sortWithinPartitions("slot")
+    ranges = min(shards, most_ranges)  # consecutive shards to a task; slots are even, so the ranges need no sampling
+    slotted = slotted.withColumn("shard", F.floor(F.col("slot") / layout.per_shard).cast("long"))
+    placed = slotted.repartitionById(ranges, F.expr(f"cast((shard * {ranges}L) div {shards}L as int)")).sortWithinPartitions("slot")
     uri = folder if "://" in folder or folder.startswith("file:") else f"file://{os.path.abspath(folder)}"
 
     def make():
-        writer = ShardWriter(uri, layout, total)
+        writer, expand = ShardWriter(uri, layout, total), codec.decompressor()
 
         def work(batch: pa.RecordBatch) -> dict:
             slots = batch.column("slot").to_pylist()
-            payloads = batch.column("payload").to_pylist()
+            payloads = [expand(p) for p in batch.column("payload").to_pylist()]
             for s, p in zip(slots, payloads):
                 writer.add(s, p)
             return {k: batch.column(k) for k in ("doc_id", "seq_no", "n_tokens", "slot", "shard")} | {
@@ -247,6 +261,30 @@ def write_shards(docs: DataFrame, folder: str, vocabulary: str = DEFAULT_VOCABUL
     return map_rows(placed, "doc_id long, seq_no long, n_tokens long, slot long, shard long, byte_offset long, crc32 long", make)
 
 
+@dataclass(frozen=True)
+class Codec:
+    """Compression of single payloads; what they have in common is in the dictionary (none: empty)."""
+
+    dictionary: bytes
+    level: int = 6
+
+    @classmethod
+    def fitted(cls, payloads: list[bytes], size: int = 112_000) -> Codec:
+        try:
+            return cls(zstandard.train_dictionary(size, payloads).as_bytes())
+        except zstandard.ZstdError:  # too few to learn from
+            return cls(b"")
+
+    def _options(self) -> dict:
+        return {"dict_data": zstandard.ZstdCompressionDict(self.dictionary)} if self.dictionary else {}
+
+    def compressor(self):
+        return zstandard.ZstdCompressor(level=self.level, **self._options()).compress
+
+    def decompressor(self):
+        return zstandard.ZstdDecompressor(**self._options()).decompress
+
+
 class ShardWriter:
     """Writes payloads that come in slot order; a shard is renamed to its name when its last slot is in."""
 
