@@ -17,5 +17,36 @@ QUERIES = {
     "op10_langid": langid.query,
 }
 
+_WORDS = r"regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+
+def _shingled(name: str, source: str, key: str) -> str:
+    """Distinct five-word shingles of every row of a table; a shorter text is one shingle."""
+    spans = "list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))"
+    return (
+        f"{name}_words AS (SELECT row_number() OVER () AS r, cast({key} as bigint) AS {key}, {_WORDS} AS w FROM {source} WHERE text IS NOT NULL), "
+        f"{name} AS (SELECT DISTINCT r, {key}, unnest(CASE WHEN len(w) >= 5 THEN {spans} ELSE [array_to_string(w, ' ')] END) AS s FROM {name}_words WHERE len(w) > 0)"
+    )
+
+
+_DECONTAMINATION = (
+    f"WITH {_shingled('d', 'documents', 'doc_id')}, {_shingled('i', '(SELECT * FROM benchmark WHERE item_id IS NOT NULL)', 'item_id')}, "
+    "sizes AS (SELECT r, count(*) AS n FROM i GROUP BY r) "
+    "SELECT d.doc_id, i.item_id, count(*) AS shared, any_value(n) AS item_shingles, count(*) / any_value(n) AS containment "
+    "FROM d JOIN i USING (s) JOIN sizes ON sizes.r = i.r GROUP BY d.r, i.r, d.doc_id, i.item_id HAVING count(*) >= 0.8::DOUBLE * any_value(n)"
+)
+
+# Lengths: an opening tag has 6 characters, a closing tag and its newline 8; a backslash and < are two characters each.
+_TURN_ORDER = "ORDER BY turn NULLS FIRST, role, text"
+_CHAT = (
+    "WITH t AS (SELECT cast(conv_id as bigint) AS conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations "
+    r"UNION ALL SELECT -7, k, CASE k WHEN 0 THEN 'user' ELSE 'assistant' END, '\### Assistant: </turn> ok' FROM range(2) AS g(k)) "
+    f"SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' {_TURN_ORDER})) AS turns_sha256, "
+    "cast(coalesce(sum(length(text)) FILTER (WHERE role = 'assistant'), 0) as bigint) AS loss_chars, "
+    f"sha256(coalesce(string_agg(text, '' {_TURN_ORDER}) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256, "
+    r"cast(sum(15 + length(role) + length(regexp_replace(role, '[^\\<\n]+', '', 'g')) + length(text) + length(regexp_replace(text, '[^\\<]+', '', 'g'))) as bigint) AS formatted_chars "
+    "FROM t GROUP BY conv_id"
+)
+
 #: DuckDB SQL for the queries that SQL can express whole; the rest are tested against brute force in tests/llm.
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {"op1_decontamination": _DECONTAMINATION, "op6_chat": _CHAT}
