@@ -160,7 +160,7 @@ def _inside(model: Model, piece: str) -> dict[str, float]:
 class Encoder:
     """Ids of words, with bounded caches."""
 
-    def __init__(self, model: Model, cached: int = 200_000):
+    def __init__(self, model: Model, cached: int = 100_000):
         self.model, self.cached = model, cached
         self.stable: dict[tuple[str, str], bool] = {}
         self.halves: dict[str, tuple[str, str] | None] = {}
@@ -336,7 +336,7 @@ def _encoder(path: str, data: Model | None = None) -> Encoder:
     return _LOADED[path]
 
 
-def _batches(texts: list[str | None], most_chars: int = 4_000_000):
+def _batches(texts: list[str | None], most_chars: int = 1_000_000):
     """Consecutive slices of bounded text, at least one text each."""
     start = size = 0
     for k, t in enumerate(texts):
