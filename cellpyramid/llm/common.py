@@ -39,6 +39,15 @@ def plain_words(text: bytes | None) -> list[bytes]:
     return text.translate(PLAIN_WORDS).split() if text else []
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Arrow batches of so many rows, unless the session asks for another number than Spark's own default of 10,000.
+
+    Batches are counted in rows, so their bytes follow the texts: a batch is held by the JVM and by Python at once.
+    """
+    if spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "10000":
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+
+
 def map_rows(
     df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict[str, list]]]
 ) -> DataFrame:
@@ -46,6 +55,7 @@ def map_rows(
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType
 
+    small_batches(df.sparkSession)
     out = to_arrow_schema(StructType.fromDDL(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

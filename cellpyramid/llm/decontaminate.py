@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows, plain_words, raw, table
+from .common import map_rows, plain_words, raw, small_batches, table
 
 WIDTH, LEAST = 5, 0.8
 BINS = 64
@@ -175,6 +175,7 @@ def contained(docs: DataFrame, items: DataFrame, least: float = LEAST, most_char
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, least: float = LEAST, most_chars: int = 8_000_000) -> DataFrame:
     """The rows of ``docs`` that contain no item by ``least`` or more, with all their columns; rows of null text stay."""
+    small_batches(docs.sparkSession)
     for block in item_blocks(items, most_chars):
         sent = docs.sparkSession.sparkContext.broadcast(block)
 

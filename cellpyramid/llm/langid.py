@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows, table
+from .common import map_rows, small_batches, table
 
 UNKNOWN = "und"
 _LETTERS = bytes(b if b >= 128 or 97 <= b <= 122 else 32 for b in range(256))
@@ -269,6 +269,7 @@ def keep_known(docs: DataFrame, least: float = 0.3, settings: Settings = Setting
     if not texts:
         return docs.where(F.lit(False))
     weights = train(texts, labels, len(langs), settings)
+    small_batches(docs.sparkSession)
 
     @F.pandas_udf("boolean")
     def known(text):
