@@ -101,7 +101,7 @@ def test_descent_is_within_flat_and_conservative_is_complete(spark, data):
     need = s.q.threshold(s.q.conditions[0], s.spec.area)
     from cellpyramid.operators import grid
 
-    true = grid.assign(s.points, s.spec).groupBy("ix", "iy").agg(F.count_if("price >= 400000").alias("k")).where(F.col("k") >= need)
+    true = grid.assign(s.points, s.spec).groupBy("ix", "iy").agg(F.count_if(F.col("price") >= 400000).alias("k")).where(F.col("k") >= need)
     assert {(r["ix"], r["iy"]) for r in true.collect()} & flat <= safe
 
 
