@@ -17,6 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import near_copies
 from .common import durable, map_rows, raw, table
 from .components import connected
 
@@ -201,12 +202,13 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 2, sample: in
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is the smallest of its near-duplicate component, with all their columns.
+    """The rows of ``docs`` whose doc_id is the smallest of its component of near copies, with all their columns.
 
-    Rows that repeat a kept doc_id are reduced to one. Rows without a doc_id cannot be named by a component and stay.
+    Near copies share 0.8 of their five-word shingles (``near_copies``), a wider notion than the two bits of
+    ``near_duplicates``. Rows that repeat a kept doc_id are reduced to one. Rows without a doc_id cannot be named by a
+    component and stay.
     """
-    found = near_duplicates(docs.where("doc_id is not null"))
-    kept = found.where("doc_id = component_id").select("doc_id").distinct()
+    kept = near_copies.components(docs.where("doc_id is not null")).where("node = component_id").select(F.col("node").alias("doc_id")).distinct()
     return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(docs.where("doc_id is null")).select(*docs.columns)
 
 

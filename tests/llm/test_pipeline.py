@@ -1,5 +1,7 @@
+import random
+
 import corpus_pipeline
-from cellpyramid.llm import decontaminate, pii, simhash
+from cellpyramid.llm import decontaminate, near_copies, pii, simhash
 
 
 def test_stages_take_effect(spark, data):
@@ -15,3 +17,48 @@ def test_stages_take_effect(spark, data):
     stage = corpus_pipeline.personal_data(spark, docs, data)
     assert stage.columns == docs.columns and stage.count() == docs.count()
     assert pii.find(stage).where("pii.n_email + pii.n_ip + pii.n_card + pii.n_phone > 0").count() == 0
+
+
+def jaccard(a, b, width=5):
+    sets = []
+    for text in (a, b):
+        words = text.encode().lower().split()
+        sets.append({tuple(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set())
+    return len(sets[0] & sets[1]) / len(sets[0] | sets[1]) if sets[0] or sets[1] else 1.0
+
+
+def test_near_copies_match_brute_force(spark):
+    rng = random.Random(5)
+    prose = lambda n: [f"w{rng.randrange(400)}" for _ in range(n)]
+    texts = []
+    for size in (5, 9, 40, 120, 300):
+        for edits in range(1, 7):
+            base = prose(size)
+            for _ in range(3):  # copies with that many words replaced
+                copy = list(base)
+                for at in rng.sample(range(size), min(size, edits)):
+                    copy[at] = f"x{rng.randrange(10**6)}"
+                texts.append(" ".join(copy))
+            texts.append(" ".join(base))
+    crowd = prose(200)
+    for _ in range(70):  # more than are compared all with all
+        at = rng.randrange(200)
+        texts.append(" ".join([*crowd[:at], f"y{rng.randrange(10**6)}", *crowd[at + 1 :]]))
+    texts += ["", "  ", "three short words", "Three short  words", "four short words more"]
+    root = list(range(len(texts)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(texts)):
+        for j in range(i):
+            if jaccard(texts[i], texts[j]) >= 0.8:
+                a, b = find(i), find(j)
+                root[max(a, b)] = min(a, b)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    kept = {r["doc_id"] for r in simhash.keep_one(docs).collect()}
+    assert kept == {find(i) for i in range(len(texts))} and len(kept) < len(texts) - 70
+    small = near_copies.components(docs, near_copies.Settings(crowded=2, broadcast=0))
+    assert {r["node"] for r in small.where("node = component_id").collect()} == kept
