@@ -34,7 +34,9 @@ IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 DIGIT_RUN = r"[0-9][0-9\x20-]*[0-9]"  # split at two separators in a row: digits with single separators
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 SECRET = r"(?<![A-Za-z0-9_+/=-])[A-Za-z0-9_+/=-]{20,}+"
-NUMBER = r"(?<![0-9A-Za-z.+-])\(?[0-9][0-9().\x20-]{5,}+(?<=[0-9])"
+# Gives back trailing separators. A run is walked back in vain only if it has no digit after its sixth character, so at
+# most a few starts of a run cost its length.
+NUMBER = r"(?<![0-9A-Za-z.+-])\(?[0-9][0-9().\x20-]{5,}(?<=[0-9])"
 SPELLED = r"[A-Za-z0-9_%+-]{1,64}+ ?[\[(]at[\])] ?[A-Za-z0-9-]{1,64}+ ?[\[(]dot[\])] ?[A-Za-z]{2,24}+"
 CONTEXT = 24  #: code points before a span that are read as its context
 
