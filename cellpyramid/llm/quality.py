@@ -135,8 +135,16 @@ def binomial_tail(k: Column, n: Column, p: float) -> Column:
     return F.aggregate(F.sequence(low, k.cast("long")), F.lit(0.0), lambda a, i: a + term(i))
 
 
-def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settings()) -> list[tuple[str, int, float]]:
-    """``(stratum, rule number, cutoff)`` of the rules that pass; at most strata + 1 times the rules of them.
+class Chosen(list):
+    """``(stratum, rule number, cutoff)`` of the rules that pass; ``tested``: the languages that were strata of their own."""
+
+    def __init__(self, rules: list[tuple[str, int, float]], tested: list[str]):
+        super().__init__(rules)
+        self.tested = tested
+
+
+def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settings()) -> Chosen:
+    """The rules that pass, at most strata + 1 times the rules of them, and the strata they were tested in.
 
     ``labels(doc_id, quality)``: a document labelled more than once counts as good only if all its labels say 1.
     Documents that the base rules reject are no part of it. Null labels and unknown ids are passed over.
@@ -153,7 +161,7 @@ def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settin
     seen = durable(seen)
     langs = [r["lang"] for r in seen.groupBy("lang").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "lang").limit(settings.strata).collect()]
     if not langs:
-        return []
+        return Chosen([], [])
     stratum = F.when(F.col("lang").isin(langs), F.col("lang")).otherwise(OTHER)
     # 'passed' counts the cutoffs, mildest first, that reject the document
     cells = seen.select(stratum.alias("stratum"), "quality", "n", F.explode("steps").alias("s")).groupBy("stratum", F.col("s.rule").alias("rule"), F.col("s.passed").alias("passed")).agg(
@@ -169,12 +177,12 @@ def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settin
     sure = F.when((F.col("n") > 0) & (F.col("k") <= F.col("n") * settings.risk), binomial_tail(F.col("k"), F.col("n"), settings.risk) <= share).otherwise(False)
     best = tests.where(sure & (F.col("caught") > 0)).groupBy("stratum", "rule").agg(F.max(F.struct("caught", -F.col("step"))).alias("b"))
     found = best.select("stratum", "rule", (-F.col("b.col2")).alias("step")).orderBy("stratum", "rule").collect()
-    return [(r["stratum"], r["rule"], RULES[r["rule"]].ladder[r["step"] - 1]) for r in found]
+    return Chosen([(r["stratum"], r["rule"], RULES[r["rule"]].ladder[r["step"] - 1]) for r in found], langs)
 
 
-def verdict(chosen: list[tuple[str, int, float]], settings: Settings = Settings()) -> Column:
-    """Whether no rule of the document's stratum rejects it."""
-    langs = sorted({s for s, *_ in chosen} - {OTHER})
+def verdict(chosen: Chosen, settings: Settings = Settings()) -> Column:
+    """Whether no rule of the document's stratum rejects it; a language tested on its own that has no rule is kept whole."""
+    langs = sorted({*chosen.tested} - {OTHER})
     stratum = F.coalesce("lang", F.lit(OTHER))
     stratum = F.when(stratum.isin(langs), stratum).otherwise(OTHER) if langs else F.lit(OTHER)
     fired = F.lit(False)

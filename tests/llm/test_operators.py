@@ -289,6 +289,18 @@ def test_thresholds_hold_their_risk(spark):
     assert few == []
 
 
+def test_uncertified_language_keeps_its_documents(spark):
+    bad = lambda k: k % 10 == 0
+    counts = [(k, None if k < 8000 else "es", 100, 500, 300 if bad(k) else 0, 0, 0, 5, 0) for k in range(8300)]
+    counts.append((9000, "xx", 100, 500, 300, 0, 0, 5, 0))  # a language that the labels do not know
+    df = spark.createDataFrame(counts, "doc_id long, lang string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long, n_cut_words long")
+    labels = spark.createDataFrame([(k, 0 if bad(k) and k < 8000 else 1) for k in range(8300)], "doc_id long, quality int")
+    chosen = quality.thresholds(df, labels)
+    assert {s for s, *_ in chosen} == {quality.OTHER} and "es" in chosen.tested
+    judged = df.withColumn("kept", quality.verdict(chosen)).groupBy("lang").agg(F.sum((~F.col("kept")).cast("int")).alias("n")).collect()
+    assert {r["lang"]: r["n"] for r in judged} == {None: 800, "es": 0, "xx": 1}
+
+
 def test_language_network(spark):
     texts = {"en": "the quick brown fox jumps over the lazy dog and then there was nothing with that thing ", "fr": "les élèves étaient très contents de leur journée à l'école où ils avaient joué ", "de": "die Straße führte über den Hügel und die Häuser waren schön und groß gewesen "}
     rng = random.Random(2)
