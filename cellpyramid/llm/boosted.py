@@ -1,13 +1,10 @@
-"""Gradient-boosted trees for small tables: trained on the driver, scored as a DataFrame expression."""
+"""Gradient-boosted trees for small tables: trained on the driver, scored as a SQL expression."""
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import Column
-from pyspark.sql import functions as F
-
 
 @dataclass(frozen=True)
 class Node:
@@ -34,18 +31,16 @@ class Model:
 
         return self.start + sum((walk(t, x) for t in self.trees), np.zeros(len(x)))
 
-    def score(self, features: list[Column]) -> Column:
-        """Probability as nested CASE expressions."""
+    def score_text(self, features: list[str]) -> str:
+        """Probability as a SQL expression of nested CASE over the expressions of the features."""
 
-        def walk(node: Node) -> Column:
+        def walk(node: Node) -> str:
             if node.low is None:
-                return F.lit(node.value)
-            return F.when(features[node.feature] <= node.cut, walk(node.low)).otherwise(walk(node.high))
+                return f"{node.value!r}D"
+            return f"CASE WHEN {features[node.feature]} <= {node.cut!r}D THEN {walk(node.low)} ELSE {walk(node.high)} END"
 
-        total = F.lit(self.start)
-        for t in self.trees:
-            total = total + walk(t)
-        return 1 / (1 + F.exp(-total))
+        total = " + ".join([f"{self.start!r}D", *map(walk, self.trees)])
+        return f"1D / (1D + exp(-({total})))"
 
 
 def fit(x: np.ndarray, y: np.ndarray, trees: int = 24, depth: int = 3, rate: float = 0.3, least: int = 10) -> Model:

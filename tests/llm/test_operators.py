@@ -219,11 +219,11 @@ def test_pii_numbers_before_separators(spark):
     number = "555-123-4567"
     texts = [f"call me at {number} today", f"call {number}.", f"(tel. {number})", "phone: (555) 123-4567 now", f"call {number}, or write", f"phone {number}"]
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    assert all(r["n"] == 1 for r in rows.select(F.size(pii.located(F.col("text"), pii.NUMBER)).alias("n")).collect())
+    assert all(r["n"] == 1 for r in rows.select(F.expr(f"size({pii.located('text', pii.NUMBER)})").alias("n")).collect())
     out = [r["text"] for r in pii.redact(rows).orderBy("doc_id").collect()]
     assert out == ["call me at [NUMBER] today", "call [NUMBER].", "(tel. [NUMBER])", "phone: [NUMBER] now", "call [NUMBER], or write", "phone [NUMBER]"]
     hostile = spark.createDataFrame([(0, "(1" + " " * 300_000), (1, "1) " * 100_000), (2, "1 (" * 100_000 + "x"), (3, "1" + "-" * 300_000)], "doc_id long, text string")
-    assert hostile.select(F.size(pii.located(F.col("text"), pii.NUMBER)).alias("n")).collect() == [(0,), (1,), (1,), (0,)]
+    assert hostile.select(F.expr(f"size({pii.located('text', pii.NUMBER)})").alias("n")).collect() == [(0,), (1,), (1,), (0,)]
 
 
 def test_boosted_trees_learn_a_rule():
