@@ -1,10 +1,12 @@
 """Quality rules with risk-controlled thresholds, in DataFrame functions only.
 
-Each rule is a measure of a text with a fixed ladder of cutoffs. On labelled documents, each cutoff of each rule is tested
-within each stratum (language) against "it rejects more than ``risk`` of the good documents": the test passes if the exact
-binomial probability of seeing so few rejections at that rate is at most ``error`` shared out over all tests. Of the cutoffs
-that pass, the one that rejects most bad documents is used; a stratum with too few labels has none. With probability
-1 - ``error``, no rule of any stratum then rejects more than ``risk`` of its good documents.
+Each rule is a measure of a text with a fixed ladder of cutoffs, from mild to strict. On labelled documents, each cutoff is
+tested within each stratum (language) against "it rejects more than ``risk`` of the good documents"; its p-value is the exact
+binomial probability of so few rejections at that rate. A ladder is tested in sequence, at one level for all its cutoffs,
+until a cutoff fails; ladders share ``error`` as in Holm's procedure: one that passes to its end hands its level on to the
+others (``certified``). Of the cutoffs that pass, the one that rejects most bad documents is used. With probability
+1 - ``error``, no rule of any stratum then rejects more than ``risk`` of its good documents. Languages with too few good
+labels to pass any test are pooled into one stratum before anything is tested.
 """
 
 from __future__ import annotations
@@ -42,9 +44,9 @@ RULES = (
 
 @dataclass(frozen=True)
 class Settings:
-    risk: float = 0.01  #: share of a stratum's good documents that one rule may reject
+    risk: float = 0.02  #: share of a stratum's good documents that one rule may reject
     error: float = 0.05  #: chance that any rule of any stratum rejects more
-    strata: int = 64  #: languages that are strata of their own; rarer ones share one
+    strata: int = 64  #: languages that may be strata of their own; rarer ones share one
 
 
 def let(value: Column, use) -> Column:
@@ -143,6 +145,33 @@ class Chosen(list):
         self.tested = tested
 
 
+def own_strata(good: dict[str, int], settings: Settings) -> list[str]:
+    """Languages that are tested by themselves: as many of the largest as could pass a test with no good document rejected
+    at the level that a ladder has at the start. Only the numbers of good labels decide."""
+    ranked = sorted((k for k in good if k != OTHER), key=lambda k: (-good[k], k))[: settings.strata]
+    for size in range(len(ranked), 0, -1):
+        if (1 - settings.risk) ** good[ranked[size - 1]] <= settings.error / (len(RULES) * (size + 1)):
+            return ranked[:size]
+    return []
+
+
+def certified(ladders: dict[tuple, list[float]], error: float) -> dict[tuple, int]:
+    """How many cutoffs of each ladder of p-values pass, from the mildest on.
+
+    Every ladder is tested in sequence at ``error`` over the number of ladders that have not passed whole; when one has,
+    the others go on at their larger share. The chance that any true null hypothesis is rejected is at most ``error``.
+    """
+    passed = dict.fromkeys(ladders, 0)
+    while True:
+        left = [k for k, p in ladders.items() if passed[k] < len(p)]
+        level, before = error / max(1, len(left)), sum(passed.values())
+        for k in left:
+            while passed[k] < len(ladders[k]) and ladders[k][passed[k]] <= level:
+                passed[k] += 1
+        if sum(passed.values()) == before:
+            return passed
+
+
 def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settings()) -> Chosen:
     """The rules that pass, at most strata + 1 times the rules of them, and the strata they were tested in.
 
@@ -159,10 +188,9 @@ def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settin
         .groupBy("lang", "quality", "steps").agg(F.count("*").alias("n"))
     )
     seen = durable(seen)
-    langs = [r["lang"] for r in seen.groupBy("lang").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "lang").limit(settings.strata).collect()]
-    if not langs:
-        return Chosen([], [])
-    stratum = F.when(F.col("lang").isin(langs), F.col("lang")).otherwise(OTHER)
+    most_good = seen.where("quality = 1").groupBy("lang").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "lang").limit(settings.strata + 1)
+    langs = own_strata({r["lang"]: r["n"] for r in most_good.collect()}, settings)
+    stratum = F.when(F.col("lang").isin(langs), F.col("lang")).otherwise(OTHER) if langs else F.lit(OTHER)
     # 'passed' counts the cutoffs, mildest first, that reject the document
     cells = seen.select(stratum.alias("stratum"), "quality", "n", F.explode("steps").alias("s")).groupBy("stratum", F.col("s.rule").alias("rule"), F.col("s.passed").alias("passed")).agg(
         F.sum(F.when(F.col("quality") == 1, F.col("n")).otherwise(0)).alias("good"), F.sum(F.when(F.col("quality") == 1, 0).otherwise(F.col("n"))).alias("bad")
@@ -173,11 +201,18 @@ def thresholds(counts: DataFrame, labels: DataFrame, settings: Settings = Settin
         F.sum("good").alias("n"), F.sum(F.when(F.col("passed") >= F.col("step"), F.col("good")).otherwise(0)).alias("k"),
         F.sum(F.when(F.col("passed") >= F.col("step"), F.col("bad")).otherwise(0)).alias("caught"),
     )
-    share = settings.error / ((len(langs) + 1) * sum(len(r.ladder) for r in RULES))
-    sure = F.when((F.col("n") > 0) & (F.col("k") <= F.col("n") * settings.risk), binomial_tail(F.col("k"), F.col("n"), settings.risk) <= share).otherwise(False)
-    best = tests.where(sure & (F.col("caught") > 0)).groupBy("stratum", "rule").agg(F.max(F.struct("caught", -F.col("step"))).alias("b"))
-    found = best.select("stratum", "rule", (-F.col("b.col2")).alias("step")).orderBy("stratum", "rule").collect()
-    return Chosen([(r["stratum"], r["rule"], RULES[r["rule"]].ladder[r["step"] - 1]) for r in found], langs)
+    p = F.when((F.col("n") > 0) & (F.col("k") <= F.col("n") * settings.risk), binomial_tail(F.col("k"), F.col("n"), settings.risk)).otherwise(1.0)
+    rows = tests.withColumn("p", p).orderBy("stratum", "rule", "step").collect()  # one for each cutoff, rule and stratum
+    ladders: dict[tuple, list] = {}
+    for r in rows:
+        if r["step"] <= len(RULES[r["rule"]].ladder):
+            ladders.setdefault((r["stratum"], r["rule"]), []).append(r)
+    chosen = []
+    for (name, rule), steps_passed in certified({k: [r["p"] for r in v] for k, v in ladders.items()}, settings.error).items():
+        best = max(ladders[name, rule][:steps_passed], key=lambda r: (r["caught"], -r["step"]), default=None)
+        if best and best["caught"]:
+            chosen.append((name, rule, RULES[rule].ladder[best["step"] - 1]))
+    return Chosen(chosen, langs)
 
 
 def verdict(chosen: Chosen, settings: Settings = Settings()) -> Column:
@@ -194,8 +229,8 @@ def verdict(chosen: Chosen, settings: Settings = Settings()) -> Column:
 def judge(docs: DataFrame, labels: DataFrame, settings: Settings = Settings()) -> DataFrame:
     """Counts, base_failed and kept for each row of ``docs(doc_id, lang, text)``.
 
-    A null text counts as one without words and fails the base rules; a null language is in the common stratum, as are
-    languages that the labels do not know; repeated rows come back repeated; without labels only the base rules decide.
+    A null text counts as one without words and fails the base rules; a null language is in the pooled stratum, as are
+    languages with few labels or none; repeated rows come back repeated; without labels only the base rules decide.
     Extra columns are ignored.
     """
     counts = durable(features(docs))
