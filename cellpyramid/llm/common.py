@@ -28,6 +28,21 @@ def shared_folder(spark: SparkSession) -> str:
     return (sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()).rstrip("/")
 
 
+def remove(spark: SparkSession, *uris: str) -> None:
+    """Delete folders or files of any file system that Spark knows; those that are not there are passed over."""
+    for uri in uris:
+        path = spark._jvm.org.apache.hadoop.fs.Path(uri)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def content(spark: SparkSession, path: str) -> bytes:
+    """Bytes of a small file that the driver sees, or that Spark can read; executors get them with the job."""
+    if "://" not in path:
+        with open(path, "rb") as f:
+            return f.read()
+    return bytes(spark.read.format("binaryFile").load(path).select("content").first()["content"])
+
+
 def durable(df: DataFrame) -> DataFrame:
     """Cut lineage with a reliable checkpoint in the shared folder."""
     shared_folder(df.sparkSession)

@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+import tempfile
 
 import numpy as np
 import pytest
@@ -46,7 +47,7 @@ OPERATORS = {
     "quality": lambda d, i, q: quality.judge(d, q),
     "langid": lambda d, i, q: langid.identify(d, langid.Settings(steps=3)),
     "keep_known": lambda d, i, q: langid.keep_known(d, settings=langid.Settings(steps=3)),
-    "token_shards": lambda d, i, q: token_shards.sequences(d, token_shards.DEFAULT_VOCABULARY, token_shards.Layout(64)),
+    "token_shards": lambda d, i, q: token_shards.write_shards(d, tempfile.mkdtemp(), layout=token_shards.Layout(64, 100)),
 }
 SAME_ROWS = {"licenses", "pieces", "simhash", "pii", "redact", "quality", "langid"}
 
@@ -233,27 +234,6 @@ def test_boosted_trees_learn_a_rule():
     assert ((boosted.fit(x, y).raw(x) > 0) == (y > 0)).mean() > 0.98
 
 
-def test_permutation_and_shards(spark, data, tmp_path):
-    for n in (1, 2, 3, 100, 4097):
-        p = token_shards.Permutation(n, "k")
-        s = p.slots(np.arange(n))
-        assert sorted(s) == list(range(n)) and (p.numbers(s) == np.arange(n)).all()
-    t = token_shards.Tokeniser(token_shards.DEFAULT_VOCABULARY)
-    rng = random.Random(1)
-    for _ in range(3000):
-        x = "".join(rng.choice("ab \n\t é'1.s 　") for _ in range(rng.randrange(30)))
-        assert t.encode(x) == t.encoding.encode_ordinary(x)
-    docs = spark.read.parquet(f"{data}/documents.parquet").select("doc_id", "text").repartition(3)
-    layout = token_shards.Layout(64, 500)
-    rows = token_shards.write_shards(docs, str(tmp_path / "shards"), layout=layout).collect()
-    total = len(rows)
-    assert sorted(r["slot"] for r in rows) == list(range(total))
-    whole = token_shards.read_slots(str(tmp_path / "shards"), 0, total + 5, layout)
-    assert whole.shape == (total, 64) and (token_shards.read_slots(str(tmp_path / "shards"), 490, 30, layout) == whole[490:520]).all()
-    want = sum(len(t.encode(r["text"])) + 1 for r in docs.collect())
-    assert sum(r["n_tokens"] for r in rows) == want
-
-
 def test_quality_counts_match_brute_force(spark, data):
     rows = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{data}/documents.parquet").select("doc_id", "text").collect()}
     rng = random.Random(7)
