@@ -20,20 +20,23 @@ QUERIES = {
 _WORDS = r"regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 
 
-def _shingled(name: str, source: str, key: str) -> str:
-    """Distinct five-word shingles of every row of a table; a shorter text is one shingle."""
-    spans = "list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))"
-    return (
-        f"{name}_words AS (SELECT row_number() OVER () AS r, cast({key} as bigint) AS {key}, {_WORDS} AS w FROM {source} WHERE text IS NOT NULL), "
-        f"{name} AS (SELECT DISTINCT r, {key}, unnest(CASE WHEN len(w) >= 5 THEN {spans} ELSE [array_to_string(w, ' ')] END) AS s FROM {name}_words WHERE len(w) > 0)"
-    )
+def _words_of(name: str, source: str, key: str) -> str:
+    """Words of every row of a table that has any."""
+    return f"{name}_words AS (SELECT * FROM (SELECT row_number() OVER () AS r, cast({key} as bigint) AS {key}, {_WORDS} AS w FROM {source} WHERE text IS NOT NULL) WHERE len(w) > 0)"
+
+
+def _runs(name: str, key: str, width: str) -> str:
+    """Distinct runs of ``width`` words of each row."""
+    return f"SELECT DISTINCT r, {key}, {width} AS k, unnest(list_transform(range(1, len(w) - {width} + 2), lambda i: array_to_string(w[i:i + {width} - 1], ' '))) AS s FROM {name}"
 
 
 _DECONTAMINATION = (
-    f"WITH {_shingled('d', 'documents', 'doc_id')}, {_shingled('i', '(SELECT * FROM benchmark WHERE item_id IS NOT NULL)', 'item_id')}, "
+    f"WITH {_words_of('d', 'documents', 'doc_id')}, {_words_of('i', '(SELECT * FROM benchmark WHERE item_id IS NOT NULL)', 'item_id')}, "
+    f"i AS ({_runs('i_words', 'item_id', 'least(5, len(w))')}), widths AS (SELECT DISTINCT k AS width FROM i), "
+    f"d AS ({_runs('d_words JOIN widths ON len(w) >= width', 'doc_id', 'width')}), "
     "sizes AS (SELECT r, count(*) AS n FROM i GROUP BY r) "
     "SELECT d.doc_id, i.item_id, count(*) AS shared, any_value(n) AS item_shingles, count(*) / any_value(n) AS containment "
-    "FROM d JOIN i USING (s) JOIN sizes ON sizes.r = i.r GROUP BY d.r, i.r, d.doc_id, i.item_id HAVING count(*) >= 0.8::DOUBLE * any_value(n)"
+    "FROM d JOIN i USING (k, s) JOIN sizes ON sizes.r = i.r GROUP BY d.r, i.r, d.doc_id, i.item_id HAVING count(*) >= 0.8::DOUBLE * any_value(n)"
 )
 
 # Lengths: an opening tag has 6 characters, a closing tag and its newline 8; a backslash and < are two characters each.
