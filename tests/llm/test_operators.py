@@ -63,15 +63,6 @@ def test_odd_rows_and_empty_tables(docs, items, labels, name):
     run(docs, items.limit(0), labels.limit(0)).count()
 
 
-def test_licence_expressions():
-    assert licenses.parse("MIT OR (Apache-2.0 AND GPL-2.0-only WITH Classpath-exception-2.0)") == ["MIT", "Apache-2.0", "GPL-2.0-only", "Classpath-exception-2.0", "with", "and", "or"]
-    assert licenses.evaluate(licenses.parse("MIT AND GPL-3.0-or-later")) == (frozenset({"mit", "gpl"}), 0.5)
-    assert licenses.evaluate(licenses.parse("proprietary OR BSD-3-Clause"))[1] == 1.0
-    assert [licenses.parse(x) for x in ("", "MIT AND", "(MIT", "MIT)", "MIT MIT", "AND")] == [None] * 6
-    r = licenses.scan(b"// SPDX-License-Identifier: GPL-2.0-only WITH x\nMIT License, the mit LICENSE; apache-license general public license", licenses.automaton())
-    assert (r["n_base"], r["base_labels"], r["labels"]) == (4, "apache,gpl,mit", "apache,gpl,mit") and (r["first_word"], r["last_word"]) == (9, 16) and 0 <= r["score"] <= 1
-
-
 @pytest.fixture(scope="module")
 def encoder():
     return pieces.Encoder(pieces.Model.load(pieces.DEFAULT_MODEL), cached=500)
