@@ -66,6 +66,18 @@ def _let(value: str, name: str, body: str) -> str:
     return f"element_at(transform(array({value}), {name} -> {body}), 1)"
 
 
+def _kept(value: str):
+    """The value behind a draw that always succeeds, which the optimiser takes for random. Filters then stay above the steps:
+    pushed down, or turned into constraints, they would be written out in the terms of all steps, many times over."""
+    return F.expr(f"CASE WHEN rand(0) < 2 THEN {value} END")
+
+
+def _settled(df: DataFrame, name: str, value: str) -> DataFrame:
+    """``df`` with a column that comes out of a generator of one row: no filter on it is pushed below."""
+    keep = [c for c in df.columns if c != name]
+    return df.select(*[F.col(f"`{c}`") for c in keep], F.expr(f"explode(array({value}))").alias(name))
+
+
 def _starts(sizes: str) -> str:
     """Starts of matches from structs (g, m) of the length before each and its own, in blocks of 128: near linear."""
     out = "cast(array() as array<bigint>)"
@@ -287,45 +299,45 @@ def find(docs: DataFrame, own: Detector | None = None) -> DataFrame:
     """``docs`` with ``pii``, a struct of base spans by kind and of all spans (kind, start, end; code points, end open).
 
     A null text is an empty one and has no spans. Spans of one kind never overlap. A column named pii is replaced. Without
-    a detector one is fitted on ``docs`` (doc_id, text).
+    a detector one is fitted on ``docs`` (doc_id, text). Filters on what comes out are not pushed below.
     """
     own = own or detector(docs)
     text = "__pii_text"
     base = _base(text)
-    out = docs.withColumn(text, F.coalesce(F.col("text"), F.lit("")))
-    out = out.withColumns({f"__pii_{k}": F.expr(v) for k, v in base.items()})
+    out = docs.withColumn(text, _kept("coalesce(text, '')"))
+    out = out.withColumns({f"__pii_{k}": _kept(v) for k, v in base.items()})
     made = {
         0: f"filter({located(text, SECRET, f'{text} rlike {chr(39)}[0-9]{chr(39)}', CONTEXT)}, s -> s.found rlike '[0-9]' AND s.found rlike '[A-Za-z]')",
         1: located(text, NUMBER, f"{text} rlike {_text('[0-9][().]?[ -]?[0-9]')}", CONTEXT),
         2: located(text, SPELLED, f"{text} rlike {_text('[[(]at[])]'.replace('[[', '[' + chr(92) + '[').replace('[])]', '[' + chr(92) + '])]'))}", CONTEXT),
     }
-    out = out.withColumns({f"__pii_made{g}": F.expr(v) for g, v in made.items()})
+    out = out.withColumns({f"__pii_made{g}": _kept(v) for g, v in made.items()})
     # a secret may hold digits that make a card number; it is kept beside them, so that no part of it stays in the text
     clear = lambda g: " AND ".join(_holds("s", "__pii_card") if g == 0 and k == "card" else f"NOT {_meets('s', f'__pii_{k}')}" for k in BASE_KINDS)
     every = ", ".join(f"transform(filter(__pii_made{g}, s -> {clear(g)}), s -> named_struct('g', {g}, 'start', s.start, 'end', s.`end`, 'found', s.found, 'before', s.before, 'after', s.after))" for g in made)
     some = " OR ".join(f"size(__pii_made{g}) > 0" for g in made)
     kind = "cast(array() as array<struct<g:int,start:bigint,end:bigint,found:string,before:string,after:string>>)"
-    out = out.withColumn("__pii_all", F.expr(f"CASE WHEN {some} THEN concat({every}) ELSE {kind} END"))
+    out = out.withColumn("__pii_all", _kept(f"CASE WHEN {some} THEN concat({every}) ELSE {kind} END"))
     score = _let(f"array({', '.join(_describe('c'))})", "f", own.model.score_text([f"get(f, {i})" for i in range(len(FEATURES))]))
     scored = f"transform(__pii_all, c -> named_struct('g', c.g, 'start', c.start, 'end', c.`end`, 'score', {score}))"
-    out = out.withColumn("__pii_good", F.expr(f"filter({scored}, c -> c.score >= {own.threshold!r}D)"))
+    out = out.withColumn("__pii_good", _kept(f"filter({scored}, c -> c.score >= {own.threshold!r}D)"))
     # of each generator apart, in order of place: they overlap only across generators
-    out = out.withColumn("__pii_by", F.expr(f"CASE WHEN size(__pii_good) > 0 THEN transform(sequence(0, {len(MORE_KINDS) - 1}), g -> filter(__pii_good, c -> c.g = g)) END"))
+    out = out.withColumn("__pii_by", _kept(f"CASE WHEN size(__pii_good) > 0 THEN transform(sequence(0, {len(MORE_KINDS) - 1}), g -> filter(__pii_good, c -> c.g = g)) END"))
     met = f"exists(sequence(0, {len(MORE_KINDS) - 1}), g -> g <> c.g AND {_meets('c', 'get(__pii_by, g)')})"
-    out = out.withColumn("__pii_met", F.expr(f"CASE WHEN __pii_by IS NULL THEN __pii_good ELSE filter(__pii_good, c -> {met}) END"))
+    out = out.withColumn("__pii_met", _kept(f"CASE WHEN __pii_by IS NULL THEN __pii_good ELSE filter(__pii_good, c -> {met}) END"))
     # greedy: the best first, taken if it starts after the end of what is taken before it
     ranked = "array_sort(__pii_met, (a, b) -> CASE WHEN a.score > b.score THEN -1 WHEN a.score < b.score THEN 1 WHEN a.start < b.start THEN -1 WHEN a.start > b.start THEN 1 ELSE a.g - b.g END)"
     taken = f"aggregate({ranked}, filter(__pii_met, c -> false), (t, c) -> CASE WHEN {_meets('c', 't')} THEN t ELSE array_insert(t, {_before('t', 'c.start')} + 1, c) END)"
-    out = out.withColumn("__pii_taken", F.expr(f"CASE WHEN size(__pii_met) > 0 THEN {taken} ELSE __pii_met END"))
+    out = out.withColumn("__pii_taken", _kept(f"CASE WHEN size(__pii_met) > 0 THEN {taken} ELSE __pii_met END"))
     lone = "CASE WHEN size(__pii_met) > 0 THEN filter(__pii_good, c -> NOT " + met + ") ELSE __pii_good END"
     name = f"element_at(array({', '.join(repr(k) for k in MORE_KINDS)}), c.g + 1)"
     more = f"transform(array_sort(concat({lone}, __pii_taken), (a, b) -> CASE WHEN a.g <> b.g THEN a.g - b.g WHEN a.start < b.start THEN -1 ELSE 1 END), c -> named_struct('kind', {name}, 'start', c.start, 'end', c.`end`))"
-    out = out.withColumn("__pii_more", F.expr(more))
+    out = out.withColumn("__pii_more", _kept(more))
     told = ", ".join(f"transform(__pii_{k}, s -> named_struct('kind', '{k}', 'start', s.start, 'end', s.`end`))" for k in BASE_KINDS)
-    out = out.withColumn("__pii_base", F.expr(f"concat({told})"))
+    out = out.withColumn("__pii_base", _kept(f"concat({told})"))
     counts = ", ".join(f"'n_{k}', cast(size(__pii_{k}) as bigint)" for k in BASE_KINDS)
-    out = out.withColumn("pii", F.expr(f"named_struct({counts}, 'base', __pii_base, 'spans', concat(__pii_base, __pii_more))"))
-    return out.drop(*[c for c in out.columns if c.startswith("__pii_")])
+    out = _settled(out, "pii", f"named_struct({counts}, 'base', __pii_base, 'spans', concat(__pii_base, __pii_more))")
+    return out.select(*[f"`{c}`" for c in dict.fromkeys([*docs.columns, "pii"])])
 
 
 def redact(docs: DataFrame, own: Detector | None = None) -> DataFrame:
@@ -334,14 +346,14 @@ def redact(docs: DataFrame, own: Detector | None = None) -> DataFrame:
     A null text stays null; the columns and their order stay.
     """
     kinds = ", ".join(repr(k) for k in (*BASE_KINDS, *MORE_KINDS))
-    found = find(docs.select("*"), own).withColumn("__pii_by", F.expr(f"CASE WHEN size(pii.spans) > 0 THEN transform(array({kinds}), k -> filter(pii.spans, s -> s.kind = k)) END"))
-    found = found.withColumn("__pii_order", F.expr("sort_array(transform(pii.spans, s -> named_struct('start', s.start, 'minus_end', -s.`end`, 'kind', s.kind)))"))
+    found = find(docs.select("*"), own).withColumn("__pii_by", _kept(f"CASE WHEN size(pii.spans) > 0 THEN transform(array({kinds}), k -> filter(pii.spans, s -> s.kind = k)) END"))
+    found = found.withColumn("__pii_order", _kept("sort_array(transform(pii.spans, s -> named_struct('start', s.start, 'minus_end', -s.`end`, 'kind', s.kind)))"))
     # the farthest end of the spans that start before a place: each kind's last one, since spans of a kind do not overlap
     far = lambda place: "array_max(transform(__pii_by, b -> " + _let(_before("b", place), "k", "CASE WHEN k > 0 THEN get(b, k - 1).`end` ELSE 0L END") + "))"
     head = f"(i = 0 OR get(__pii_order, i - 1).start < s.start) AND {far('s.start')} <= s.start"
-    found = found.withColumn("__pii_heads", F.expr(f"CASE WHEN __pii_by IS NOT NULL THEN filter(__pii_order, (s, i) -> {head}) END"))
+    found = found.withColumn("__pii_heads", _kept(f"CASE WHEN __pii_by IS NOT NULL THEN filter(__pii_order, (s, i) -> {head}) END"))
     ends = f"transform(__pii_heads, (s, i) -> named_struct('start', s.start, 'end', {far(f'coalesce(get(__pii_heads, i + 1).start, {2**62}L)')}, 'kind', s.kind))"
-    found = found.withColumn("__pii_heads", F.expr(ends))
+    found = found.withColumn("__pii_heads", _kept(ends))
     # cut in blocks of about the root of their number, since a place in a text is found by walking to it
     width = "cast(ceil(sqrt(size(__pii_heads))) as int)"
     first = f"CASE WHEN b = 0 THEN 0L ELSE get(__pii_heads, b * {width} - 1).`end` END"
@@ -351,8 +363,7 @@ def redact(docs: DataFrame, own: Detector | None = None) -> DataFrame:
     rest = "substring(bt, cast(coalesce(element_at(hs, -1).`end`, bf) - bf + 1 as int))"
     block = _let(first, "bf", _let(f"substring(text, cast(bf + 1 as int), cast(({until}) - bf as int))", "bt", _let(f"slice(__pii_heads, b * {width} + 1, {width})", "hs", f"concat(array_join({pieces}, ''), {rest})")))
     blocks = f"array_join(transform(sequence(0, (size(__pii_heads) - 1) div {width}), b -> {block}), '')"
-    text = F.expr(f"CASE WHEN __pii_by IS NOT NULL THEN {blocks} ELSE text END")
-    return found.withColumn("text", text).select(*docs.columns)
+    return _settled(found, "text", f"CASE WHEN __pii_by IS NOT NULL THEN {blocks} ELSE text END").select(*[f"`{c}`" for c in docs.columns])
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -70,6 +70,8 @@ class Plan:
 
 def correlated_parts(bits: np.ndarray, m: int) -> list[list[int]]:
     """Deal the bits into m parts of nearly equal width; each part grows by the free bit most correlated with it."""
+    if not len(bits):
+        bits = np.zeros((1, BITS))
     spread = bits.std(axis=0)
     centred = np.where(spread > 0, (bits - bits.mean(axis=0)) / np.where(spread > 0, spread, 1), 0.0)
     corr = np.abs(centred.T @ centred) / max(1, len(bits))
@@ -205,11 +207,15 @@ def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` whose doc_id is the smallest of its component of near copies, with all their columns.
 
     Near copies share 0.8 of their five-word shingles (``near_copies``), a wider notion than the two bits of
-    ``near_duplicates``. Rows that repeat a kept doc_id are reduced to one. Rows without a doc_id cannot be named by a
-    component and stay.
+    ``near_duplicates``. Of rows that repeat a kept doc_id the one with the smallest text stays (null first, then by the
+    other plain columns in order). Rows without a doc_id cannot be named by a component and stay.
     """
     kept = near_copies.components(docs.where("doc_id is not null")).where("node = component_id").select(F.col("node").alias("doc_id")).distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(docs.where("doc_id is null")).select(*docs.columns)
+    plain = [c for c, kind in docs.dtypes if kind.split("(")[0] in ("string", "bigint", "int", "double", "float", "boolean", "date", "timestamp", "decimal")]
+    order = F.struct("text", *[F.col(f"`{c}`") for c in plain if c not in ("text", "doc_id")])
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    one = docs.join(kept, "doc_id", "left_semi").groupBy("doc_id").agg(F.min_by(whole, order).alias("row")).select("row.*")
+    return one.unionByName(docs.where("doc_id is null")).select(*[f"`{c}`" for c in docs.columns])
 
 
 def query(spark, sf_dir: str) -> DataFrame:

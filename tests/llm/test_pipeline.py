@@ -1,5 +1,7 @@
 import random
 
+import pytest
+
 import corpus_pipeline
 from cellpyramid.llm import decontaminate, near_copies, pii, simhash
 
@@ -62,3 +64,40 @@ def test_near_copies_match_brute_force(spark):
     assert kept == {find(i) for i in range(len(texts))} and len(kept) < len(texts) - 70
     small = near_copies.components(docs, near_copies.Settings(crowded=2, broadcast=0))
     assert {r["node"] for r in small.where("node = component_id").collect()} == kept
+
+
+COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    plain = "the report said that everything which had been planned for the year was done in time and nobody was surprised by it"
+    rows = [
+        (1, plain, "en", "a", 10), (1, plain, "en", "a", 10), (2, plain + " at all", "en", None, None), (3, None, None, None, None), (4, "", "en", "b", 0),
+        (None, plain, "en", "c", 1), (None, None, None, None, None), (5, "123 456 !!", None, "d", 3), (6, "write to someone@example.org now please, or call the others", "en", "e", 9),
+        (7, "z " * 40_000, "en", "f", 80_000), (8, "second text of this id, quite another one than the first was", "en", "g", 2), (8, "a first text of this id, shorter", "en", "h", 1),
+    ]
+    return spark.createDataFrame(rows, COLUMNS)
+
+
+def test_stages_on_odd_rows_and_empty_tables(spark, data, odd):
+    docs = odd
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, docs, data)
+        assert out.columns == docs.columns and [f.dataType for f in out.schema] == [f.dataType for f in docs.schema]
+        assert stage(spark, docs.limit(0), data).count() == 0
+        out.count()
+    assert corpus_pipeline.STAGES[-1][1](spark, docs, data).count() == docs.count()
+    assert corpus_pipeline.STAGES[-1][1](spark, docs.limit(0), data).count() == 0
+
+
+def test_repeated_ids_keep_a_defined_row(spark, odd):
+    kept = simhash.keep_one(odd).collect()
+    ids = [r["doc_id"] for r in kept]
+    assert sorted(i for i in ids if i is not None) == [1, 3, 5, 6, 7, 8] and ids.count(None) == 2  # 2 is a near copy of 1; 3 and 4 have no words
+    assert next(r for r in kept if r["doc_id"] == 8)["text"].startswith("a first")
+
+
+def test_personal_data_follows_the_text(spark, data, odd):
+    out = {r["doc_id"]: r for r in corpus_pipeline.personal_data(spark, odd, data).collect()}
+    assert out[6]["text"].startswith("write to [EMAIL] now") and out[6]["n_chars"] == len(out[6]["text"]) and out[3]["text"] is None and out[3]["n_chars"] is None
