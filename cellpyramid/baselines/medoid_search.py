@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import random
 
 from pyspark.sql import DataFrame
@@ -15,30 +16,56 @@ def cost(points: DataFrame, sets: list[list[tuple[float, float]]]) -> DataFrame:
     return totals.select(F.explode(F.array(*[F.struct(F.lit(i).alias("set_no"), F.col(f"c{i}").alias("cost")) for i in range(len(sets))])).alias("e")).select("e.*")
 
 
-def run(points: DataFrame, k: int, restarts: int = 2, failures: int = 40, seed: int = 1, batch: int = 8, pool: int = 20_000) -> tuple[list[tuple[float, float]], float]:
-    """Best medoids found and their cost. A local optimum is one that ``failures`` random neighbours do not beat.
+def swap_costs(points: DataFrame, own: list[tuple[float, float]], tries: list[tuple[int, float, float]]) -> list[float]:
+    """Cost of ``own`` after each swap (medoid number, x, y), in one pass: a point whose nearest medoid leaves goes to the
+    second nearest or to the newcomer, any other to its own or to the newcomer. One distance for each point and swap."""
+    literal = lambda rows, names: F.array(*[F.struct(*[F.lit(v).alias(n) for n, v in zip(names, r)]) for r in rows])
+    far = F.transform(literal([(i, *m) for i, m in enumerate(own)], ("i", "x", "y")), lambda m: F.struct(F.sqrt((F.col("x") - m["x"]) ** 2 + (F.col("y") - m["y"]) ** 2).alias("d"), m["i"].alias("i")))
+    near = points.select("x", "y", F.sort_array(far).alias("f")).select("x", "y", F.get("f", 0).alias("a"), F.coalesce(F.get("f", 1)["d"], F.lit(float("inf"))).alias("second"))
+    each = near.select("x", "y", "a", "second", F.posexplode(literal(tries, ("i", "x", "y"))).alias("k", "t"))
+    there = F.sqrt((F.col("x") - F.col("t.x")) ** 2 + (F.col("y") - F.col("t.y")) ** 2)
+    kept = F.when(F.col("a.i") == F.col("t.i"), F.col("second")).otherwise(F.col("a.d"))
+    found = {r["k"]: r["cost"] for r in each.groupBy("k").agg(F.sum(F.least(there, kept)).alias("cost")).collect()}
+    return [found[k] for k in range(len(tries))]
+
+
+def published_failures(n: int, k: int) -> int:
+    """How many neighbours a local optimum must withstand: 1.25 % of all, 250 at least."""
+    return max(250, math.ceil(0.0125 * k * (n - k)))
+
+
+def run(points: DataFrame, k: int, restarts: int = 2, failures: int | None = None, seed: int = 1, batch: int = 64, drawn: int = 1024) -> tuple[list[tuple[float, float]], float]:
+    """Best medoids found and their cost. A local optimum is one that ``failures`` random neighbours do not beat (by default
+    the published number).
 
     Neighbours are tried ``batch`` at a time in one job; the first cheaper one is taken, as one after the other would.
-    Candidate medoids come from a bounded sample of ``pool`` points, costs from all points.
+    Candidates come from all points, ``drawn`` at a time: those with the least hashes under a fresh seed.
     """
     rng = random.Random(seed)
-    found = sorted((r["x"], r["y"]) for r in points.select("x", "y").orderBy(F.xxhash64("x", "y")).limit(pool).collect())
-    if len(found) < k:
+    n = points.count()
+    if n < k:
         raise ValueError("fewer points than medoids")
-    price = lambda sets: [r["cost"] for r in cost(points, sets).orderBy("set_no").collect()]
+    failures = published_failures(n, k) if failures is None else failures
+
+    def sample(count: int) -> list[tuple[float, float]]:
+        order = F.xxhash64("x", "y", F.lit(rng.getrandbits(62)))
+        found = [(r["x"], r["y"]) for r in points.select("x", "y").orderBy(order, "x", "y").limit(count).collect()]
+        rng.shuffle(found)
+        return found
+
     best, least = [], float("inf")
     for _ in range(restarts):
-        own = rng.sample(found, k)
-        now, missed = price([own])[0], 0
+        own, waiting = sample(k), []
+        now, missed = cost(points, [own]).first()["cost"], 0
         while missed < failures:
-            tries = []
-            for _ in range(min(batch, failures - missed)):
-                other = list(own)
-                other[rng.randrange(k)] = rng.choice(found)
-                tries.append(other)
-            for other, c in zip(tries, price(tries)):
+            size = min(batch, failures - missed)
+            while len(waiting) < size:
+                waiting += sample(drawn)
+            tries = [(rng.randrange(k), *waiting.pop()) for _ in range(size)]
+            for (i, x, y), c in zip(tries, swap_costs(points, own, tries)):
                 if c < now:
-                    own, now, missed = other, c, 0
+                    own = [*own[:i], (x, y), *own[i + 1 :]]
+                    now, missed = c, 0
                     break
                 missed += 1
         if now < least:

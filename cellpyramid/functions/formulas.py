@@ -35,10 +35,15 @@ def norm_ppf(p: float) -> float:
     return NormalDist().inv_cdf(p)
 
 
-def share_normal(m: str, s: str, a: float, b: float) -> str:
+def text_of(x: float | str) -> str:
+    """A number as a literal; a column's name as it is (its values may be infinite)."""
+    return x if isinstance(x, str) else number(x)
+
+
+def share_normal(m: str, s: str, a: float | str, b: float | str) -> str:
     """Share of a normal law in [a, b]; with s = 0 all of it lies at m. Both ends right of the mean: from the upper tails."""
-    point = f"(case when {m} >= {number(a)} and {m} <= {number(b)} then 1e0 else 0e0 end)"
-    za, zb = f"(({number(a)} - {m}) / {s})", f"(({number(b)} - {m}) / {s})"
+    point = f"(case when {m} >= {text_of(a)} and {m} <= {text_of(b)} then 1e0 else 0e0 end)"
+    za, zb = f"(({text_of(a)} - {m}) / {s})", f"(({text_of(b)} - {m}) / {s})"
     if a == -INF and b == INF:
         return "1e0"
     if a == -INF:
@@ -50,16 +55,21 @@ def share_normal(m: str, s: str, a: float, b: float) -> str:
     return f"(case when {s} > 0e0 then {law} else {point} end)"
 
 
-def share_uniform(lo: str, hi: str, a: float, b: float) -> str:
+def share_uniform(lo: str, hi: str, a: float | str, b: float | str) -> str:
     """Share of a uniform law over [lo, hi] in [a, b]."""
-    inside = f"greatest(0e0, least({number(b)}, {hi}) - greatest({number(a)}, {lo})) / ({hi} - {lo})"
-    return f"(case when {hi} > {lo} then {inside} when {lo} >= {number(a)} and {lo} <= {number(b)} then 1e0 else 0e0 end)"
+    inside = f"greatest(0e0, least({text_of(b)}, {hi}) - greatest({text_of(a)}, {lo})) / ({hi} - {lo})"
+    return f"(case when {hi} > {lo} then {inside} when {lo} >= {text_of(a)} and {lo} <= {text_of(b)} then 1e0 else 0e0 end)"
 
 
-def share_exponential(m: str, a: float, b: float) -> str:
+def share_exponential(m: str, a: float | str, b: float | str) -> str:
     """Share of an exponential law of mean m, on values from 0, in [a, b]."""
-    tail = lambda v: "1e0" if v <= 0 else "0e0" if v == INF else f"exp(-{number(v)} / {m})"
-    point = "1e0" if a <= 0 <= b else "0e0"
+
+    def tail(v: float | str) -> str:
+        if isinstance(v, str):
+            return f"(case when {v} <= 0e0 then 1e0 else exp(-{v} / {m}) end)"
+        return "1e0" if v <= 0 else "0e0" if v == INF else f"exp(-{number(v)} / {m})"
+
+    point = f"(case when {text_of(a)} <= 0e0 and {text_of(b)} >= 0e0 then 1e0 else 0e0 end)"
     return f"(case when {m} > 0e0 then {tail(a)} - {tail(b)} else {point} end)"
 
 
@@ -69,23 +79,23 @@ def gaussian(n: str, p: str, alpha: float) -> tuple[str, str]:
     return f"greatest(0e0, {p} - {half})", f"least(1e0, {p} + {half})"
 
 
-def chebyshev(m: str, s: str, a: float, b: float, bound: str = "sound") -> tuple[str, str]:
+def chebyshev(m: str, s: str, a: float | str, b: float | str, bound: str = "sound") -> tuple[str, str]:
     """Range of the share without a law. sound: the nearer end bounds the share from below; printed: the farther end does,
     which is not a bound; one_sided: for a half-line that does not hold the mean, the tighter one-sided inequality."""
     if bound not in ("sound", "printed", "one_sided"):
         raise ValueError(f"no bound named {bound}")
-    square = lambda v: "0e0" if abs(v) == INF else f"({s} * {s} / (({number(v)} - {m}) * ({number(v)} - {m})))"
-    ends = [v for v in (a, b) if abs(v) < INF]
+    square = lambda v: "0e0" if v in (INF, -INF) else f"({s} * {s} / (({text_of(v)} - {m}) * ({text_of(v)} - {m})))"
+    ends = [v for v in (a, b) if v not in (INF, -INF)]
     if not ends:
         return "1e0", "1e0"
     if bound == "one_sided" and len(ends) == 1:
-        outside = f"({s} * {s} / ({s} * {s} + ({number(ends[0])} - {m}) * ({number(ends[0])} - {m})))"
+        outside = f"({s} * {s} / ({s} * {s} + ({text_of(ends[0])} - {m}) * ({text_of(ends[0])} - {m})))"
     else:
         outside = f"least(1e0, greatest({square(a)}, {square(b)}))"
     pick = "greatest" if bound == "printed" else "least"
     low = f"greatest(0e0, {pick}(1e0 - {square(a)}, 1e0 - {square(b)}))"
-    at_end = " or ".join(f"{m} = {number(v)}" for v in ends)
-    inside = f"{m} > {number(a)} and {m} < {number(b)}"
+    at_end = " or ".join(f"{m} = {text_of(v)}" for v in ends)
+    inside = f"{m} > {text_of(a)} and {m} < {text_of(b)}"
     return (
         f"(case when {at_end} then 0e0 when {inside} then {low} else 0e0 end)",
         f"(case when {at_end} then 1e0 when {inside} then 1e0 else {outside} end)",

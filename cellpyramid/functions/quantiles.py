@@ -1,47 +1,36 @@
-"""Discrete quantiles for each row by bounded recurrences in higher-order functions."""
-
-from __future__ import annotations
-
-from pyspark.sql import Column
-from pyspark.sql import functions as F
+"""Discrete quantiles for each row by bounded recurrences in higher-order functions, as Spark SQL text.
 
+Text is built once on the driver and parsed in one call, so a query's plan costs milliseconds and not thousands of calls.
+"""
 
-def let(value: Column, use) -> Column:
-    """``use(value)`` with ``value`` computed once for each row, and written once in the plan."""
-    return F.element_at(F.transform(F.array(value), use), 1)
-
+from __future__ import annotations
 
-def _lowest(terms: Column, start: Column, step, targets: tuple[float, float], last: Column) -> Column:
-    """Counts k at which the running sum of terms first reaches each target, as an array of two."""
-    first = lambda t: F.when(start >= t, 0).otherwise(-1)
-    state = F.struct(start.alias("pmf"), start.alias("cdf"), first(targets[0]).alias("lo"), first(targets[1]).alias("hi"))
 
-    def add(acc: Column, k: Column) -> Column:
-        def settle(pmf: Column) -> Column:
-            cdf = acc["cdf"] + pmf
-            q = lambda name, t: F.when((acc[name] < 0) & (cdf >= t), k).otherwise(acc[name])
-            return F.struct(pmf.alias("pmf"), cdf.alias("cdf"), q("lo", targets[0]).alias("lo"), q("hi", targets[1]).alias("hi"))
+def let(value: str, name: str, body: str) -> str:
+    """``body`` with ``value`` computed once for each row under a name, and written once in the plan."""
+    return f"element_at(transform(array({value}), {name} -> {body}), 1)"
 
-        return let(step(acc["pmf"], k), settle)
 
-    end = lambda s, name: F.when(s[name] < 0, last).otherwise(s[name])
-    return F.aggregate(terms, state, add, lambda s: F.array(end(s, "lo"), end(s, "hi")))
+def _lowest(terms: str, start: str, step: str, low: str, high: str, last: str) -> str:
+    """Counts at which the running sum of terms first reaches ``low`` and ``high``, as an array of two. ``step``: the next
+    term from acc.pmf and k."""
+    first = lambda t: f"CASE WHEN s0 >= {t} THEN 0 ELSE -1 END"
+    state = f"named_struct('pmf', s0, 'cdf', s0, 'lo', {first(low)}, 'hi', {first(high)})"
+    q = lambda name, t: f"CASE WHEN acc.{name} < 0 AND acc.cdf + pm >= {t} THEN k ELSE acc.{name} END"
+    following = let(step, "pm", f"named_struct('pmf', pm, 'cdf', acc.cdf + pm, 'lo', {q('lo', low)}, 'hi', {q('hi', high)})")
+    end = lambda name: f"CASE WHEN r.{name} < 0 THEN {last} ELSE r.{name} END"
+    return let(start, "s0", f"aggregate({terms}, {state}, (acc, k) -> {following}, r -> array({end('lo')}, {end('hi')}))")
 
 
-def binomial(n: Column, p: Column, alpha: float) -> Column:
+def binomial(n: str, p: str, low: str, high: str) -> str:
     """Central interval of a binomial count of up to 30 trials, as an array of two shares. Certain shares are points."""
-    def shares(c: Column) -> Column:
-        n_, p_ = c["n"], c["p"]
-        terms = F.when(n_ > 0, F.sequence(F.lit(1), n_)).otherwise(F.array().cast("array<int>"))
-        found = _lowest(terms, F.pow(1 - p_, n_.cast("double")), lambda pmf, k: pmf * (n_ - k + 1) / k * p_ / (1 - p_), (alpha / 2, 1 - alpha / 2), n_)
-        return F.transform(found, lambda q: q / n_)
-
-    inside = F.least(F.greatest(p, F.lit(1e-12)), F.lit(1 - 1e-12))
-    own = let(F.struct(F.least(n, F.lit(30)).cast("int").alias("n"), inside.alias("p")), shares)
-    return F.when(p <= 0, F.array(F.lit(0.0), F.lit(0.0))).when(p >= 1, F.array(F.lit(1.0), F.lit(1.0))).otherwise(own)
+    terms = "CASE WHEN c.n > 0 THEN sequence(1, c.n) ELSE cast(array() as array<int>) END"
+    found = _lowest(terms, "pow(1D - c.p, cast(c.n as double))", "acc.pmf * (c.n - k + 1) / k * c.p / (1D - c.p)", low, high, "c.n")
+    own = let(f"named_struct('n', cast(least({n}, 30) as int), 'p', least(greatest({p}, 1e-12D), 1D - 1e-12D))", "c", f"transform({found}, q -> q / c.n)")
+    return f"CASE WHEN {p} <= 0 THEN array(0D, 0D) WHEN {p} >= 1 THEN array(1D, 1D) ELSE {own} END"
 
 
-def poisson(n: Column, lam: Column, alpha: float) -> Column:
+def poisson(n: str, lam: str, low: str, high: str) -> str:
     """Central interval of a Poisson count of mean below 5, as an array of two shares of n."""
-    found = _lowest(F.sequence(F.lit(1), F.lit(40)), F.exp(-lam), lambda pmf, k: pmf * lam / k, (alpha / 2, 1 - alpha / 2), F.lit(40))
-    return F.when(lam <= 0, F.array(F.lit(0.0), F.lit(0.0))).otherwise(F.transform(found, lambda q: F.least(q.cast("double"), n.cast("double")) / n))
+    found = _lowest("sequence(1, 40)", f"exp(-{lam})", f"acc.pmf * {lam} / k", low, high, "40")
+    return f"CASE WHEN {lam} <= 0 THEN array(0D, 0D) ELSE transform({found}, q -> least(cast(q as double), cast({n} as double)) / {n}) END"

@@ -1,102 +1,133 @@
-"""Share intervals of cells, and their labels."""
+"""Share intervals of cells, and their labels, as Spark SQL text over a cell's statistics."""
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import formulas, quantiles
 from ..functions.quantiles import let
-from ..spec import AttrCondition, GridSpec, Interval, RegionQuery, number
+from ..spec import INF, AttrCondition, GridSpec, Interval, RegionQuery, number
+
+
+@dataclass(frozen=True)
+class Level:
+    """A confidence level as texts: both tail probabilities and the normal quantile; literals, or columns of parameters."""
+
+    low: str
+    high: str
+    z: str
+
+    @classmethod
+    def of(cls, alpha: float) -> Level:
+        return cls(number(alpha / 2), number(1 - alpha / 2), number(formulas.norm_ppf(1 - alpha / 2)))
 
 
 def share_texts(attr: str, within: Interval) -> dict[str, str]:
     """Share of an attribute inside an interval under each law, as expression text over the cell's struct."""
+    return _share_texts(attr, within.lo, within.hi)
+
+
+def _share_texts(attr: str, lo: float | str, hi: float | str) -> dict[str, str]:
     f = lambda k: f"a_{attr}.{k}"
     return {
-        "NORMAL": formulas.share_normal(f("m"), f("s"), within.lo, within.hi),
-        "UNIFORM": formulas.share_uniform(f("min"), f("max"), within.lo, within.hi),
-        "EXPONENTIAL": formulas.share_exponential(f("m"), within.lo, within.hi),
+        "NORMAL": formulas.share_normal(f("m"), f("s"), lo, hi),
+        "UNIFORM": formulas.share_uniform(f("min"), f("max"), lo, hi),
+        "EXPONENTIAL": formulas.share_exponential(f("m"), lo, hi),
     }
 
 
-def interval_given_share(n: Column, p: Column, alpha: float) -> Column:
-    """Central interval of a share of n objects, as an array of two: binomial up to 30, then normal, or Poisson of the
+def interval_given_share(n: str, p: str, alpha: float | Level) -> str:
+    """Central interval of a share p of n objects, as an array of two: binomial up to 30, then normal, or Poisson of the
     rarer side."""
+    t = alpha if isinstance(alpha, Level) else Level.of(alpha)
+    rare = let(f"{n} * {p}", "lam", quantiles.poisson(n, "lam", t.low, t.high))
+    common = let(f"{n} * (1D - {p})", "lam", f"transform(reverse({quantiles.poisson(n, 'lam', t.low, t.high)}), q -> 1D - q)")
+    gauss = let(f"{t.z} * sqrt({p} * (1D - {p}) / {n})", "half", f"array(greatest(0D, {p} - half), least(1D, {p} + half))")
+    return f"CASE WHEN {n} <= 30 THEN {quantiles.binomial(n, p, t.low, t.high)} WHEN {n} * {p} < 5 THEN {rare} WHEN {n} * (1D - {p}) < 5 THEN {common} ELSE {gauss} END"
 
-    def gauss(half: Column) -> Column:
-        return F.array(F.greatest(F.lit(0.0), p - half), F.least(F.lit(1.0), p + half))
 
-    return (
-        F.when(n <= 30, quantiles.binomial(n, p, alpha))
-        .when(n * p < 5, let(n * p, lambda m: quantiles.poisson(n, m, alpha)))
-        .when(n * (1 - p) < 5, let(n * (1 - p), lambda m: F.transform(F.reverse(quantiles.poisson(n, m, alpha)), lambda q: 1 - q)))
-        .otherwise(let(formulas.norm_ppf(1 - alpha / 2) * F.sqrt(p * (1 - p) / n), gauss))
-    )
-
-
-def share_interval(c: AttrCondition, alpha: float, bound: str = "sound", guard: str = "none", law: bool = True) -> Column:
-    """``[p1, p2]`` of a condition from a cell's statistics.
+def interval_text(attr: str, lo: float | str, hi: float | str, alpha: float | Level, bound: str = "sound", guard: str = "none", law: bool = True) -> str:
+    """``[p1, p2]`` of the share of an attribute between lo and hi, numbers or columns, from a cell's statistics.
 
     guard="minmax": the least and largest value decide certain cells first. law=False: distribution-free for all cells.
     Every part is bound once, so the expression stays small; cells pay for their own case only, since CASE is lazy.
     """
-    a = f"a_{c.attr}"
-    fit, n = F.col(f"{a}.fit"), F.col(f"{a}.n")
-    texts = share_texts(c.attr, c.within)
-    own = F.array(*map(F.expr, formulas.chebyshev(f"{a}.m", f"{a}.s", c.within.lo, c.within.hi, bound)))
+    a = f"a_{attr}"
+    texts = _share_texts(attr, lo, hi)
+    own = f"array({', '.join(formulas.chebyshev(f'{a}.m', f'{a}.s', lo, hi, bound))})"
     if law:
-        share = F.when(fit == "NORMAL", F.expr(texts["NORMAL"])).when(fit == "UNIFORM", F.expr(texts["UNIFORM"])).when(fit == "EXPONENTIAL", F.expr(texts["EXPONENTIAL"]))
-        lawful = let(F.struct(n.alias("n"), share.alias("p")), lambda x: interval_given_share(x["n"], x["p"], alpha))
-        own = F.when(fit == "NONE", own).otherwise(lawful)
+        share = f"CASE {a}.fit WHEN 'NORMAL' THEN {texts['NORMAL']} WHEN 'UNIFORM' THEN {texts['UNIFORM']} WHEN 'EXPONENTIAL' THEN {texts['EXPONENTIAL']} END"
+        lawful = let(f"named_struct('n', {a}.n, 'p', {share})", "x", interval_given_share("x.n", "x.p", alpha))
+        own = f"CASE WHEN {a}.fit = 'NONE' THEN {own} ELSE {lawful} END"
     if guard == "minmax":
-        lo, hi = F.col(f"{a}.min"), F.col(f"{a}.max")
-        none, all_in = (hi < c.within.lo) | (lo > c.within.hi), (lo >= c.within.lo) & (hi <= c.within.hi)
-        own = F.when(none, F.array(F.lit(0.0), F.lit(0.0))).when(all_in, F.array(F.lit(1.0), F.lit(1.0))).otherwise(own)
-    return F.when(n > 0, own).otherwise(F.array(F.lit(0.0), F.lit(0.0)))
+        least, most = formulas.text_of(lo), formulas.text_of(hi)
+        own = f"CASE WHEN {a}.max < {least} OR {a}.min > {most} THEN array(0D, 0D) WHEN {a}.min >= {least} AND {a}.max <= {most} THEN array(1D, 1D) ELSE {own} END"
+    return f"CASE WHEN {a}.n > 0 THEN {own} ELSE array(0D, 0D) END"
 
 
-def labelled(cells: DataFrame, q: RegionQuery, spec: GridSpec, bottom: bool, rule: str = "product", bound: str = "sound", guard: str = "none", law: bool = True) -> DataFrame:
-    """A level's ``cells`` with ``p1``, ``p2`` (of the first condition), ``live`` and ``certain``.
+def share_interval(c: AttrCondition, alpha: float, bound: str = "sound", guard: str = "none", law: bool = True) -> Column:
+    """``[p1, p2]`` of a condition; see ``interval_text``."""
+    return F.expr(interval_text(c.attr, c.within.lo, c.within.hi, alpha, bound, guard, law))
+
+
+def label_text(q: RegionQuery, spec: GridSpec, bottom: str, rule: str = "product", bound: str = "sound", guard: str = "none", inner: str = "law") -> str:
+    """A struct of ``p1``, ``p2`` (of the first condition), ``live`` and ``certain``; ``bottom``: text, whether a cell is one.
 
     product: p2 times n reaches area x density x share on every level; a necessary filter. separate: at the bottom, density
     and share must also hold each by itself. Upper ends of density and share prune nothing above the bottom.
     """
     if rule not in ("product", "separate"):
         raise ValueError(f"no rule named {rule}")
-
-    def judge(ivs: Column) -> Column:
-        live, certain = F.lit(True), F.lit(True)
-        for k, c in enumerate(q.conditions):
-            iv = F.get(ivs, k)
-            a, b = F.get(iv, 0), F.get(iv, 1)
-            n, need = F.col(f"a_{c.attr}.n"), q.threshold(c, spec.area)
-            live, certain = live & (b * n >= need), certain & (a * n >= need)
-            if bottom and rule == "separate":
-                live, certain = live & (b >= c.percent.lo), certain & (a >= c.percent.lo)
-            if bottom and c.percent.hi < 1:
-                live, certain = live & (a <= c.percent.hi), certain & (b <= c.percent.hi)
-        n = F.col("n")
-        if q.density and (not q.conditions or bottom and rule == "separate"):
-            live, certain = live & (n >= q.density.lo * spec.area), certain & (n >= q.density.lo * spec.area)
-        if bottom and q.density and q.density.hi < float("inf"):
-            below = F.expr(Interval(hi=q.density.hi * spec.area, hi_open=q.density.hi_open).holds("n"))
-            live, certain = live & below, certain & below
-        first = F.get(ivs, 0)
-        return F.struct(F.get(first, 0).alias("p1"), F.get(first, 1).alias("p2"), live.alias("live"), (live & certain).alias("certain"))
-
-    ivs = [share_interval(c, q.alpha, bound, guard, law) for c in q.conditions] or [F.array(F.lit(1.0), F.lit(1.0))]
-    return cells.withColumn("__label", let(F.array(*ivs), judge)).select(*cells.columns, "__label.*")
-
-
-def inside(place, spec: GridSpec, level: int, whole: bool) -> Column:
-    """Cells of a level that overlap a place, or lie in it whole."""
-    ok = F.lit(True)
+    live, certain, ivs = ["true"], ["true"], []
+
+    def at_bottom(test: str) -> str:
+        return f"(NOT ({bottom}) OR {test})"
+
+    for k, c in enumerate(q.conditions):
+        lo, hi = c.within.lo, c.within.hi
+        iv = interval_text(c.attr, lo, hi, q.alpha, bound, guard)
+        if inner == "conservative":
+            iv = f"CASE WHEN {bottom} THEN {iv} ELSE {interval_text(c.attr, lo, hi, q.alpha, bound, 'minmax', False)} END"
+        ivs.append(iv)
+        a, b, n, need = f"get(get(v, {k}), 0)", f"get(get(v, {k}), 1)", f"a_{c.attr}.n", number(q.threshold(c, spec.area))
+        live.append(f"{b} * {n} >= {need}")
+        certain.append(f"{a} * {n} >= {need}")
+        if rule == "separate":
+            live.append(at_bottom(f"{b} >= {number(c.percent.lo)}"))
+            certain.append(at_bottom(f"{a} >= {number(c.percent.lo)}"))
+        if c.percent.hi < 1:
+            live.append(at_bottom(f"{a} <= {number(c.percent.hi)}"))
+            certain.append(at_bottom(f"{b} <= {number(c.percent.hi)}"))
+    if q.density:
+        dense = f"n >= {number(q.density.lo * spec.area)}"
+        live.append(dense if not q.conditions else at_bottom(dense) if rule == "separate" else "true")
+        if q.density.hi < INF:
+            live.append(at_bottom(Interval(hi=q.density.hi * spec.area, hi_open=q.density.hi_open).holds("n")))
+    live_text = " AND ".join(live)
+    return let(f"array({', '.join(ivs) or 'array(1D, 1D)'})", "v", f"named_struct('p1', get(get(v, 0), 0), 'p2', get(get(v, 0), 1), 'live', {live_text}, 'certain', {live_text} AND {' AND '.join(certain)})")
+
+
+def labelled(cells: DataFrame, q: RegionQuery, spec: GridSpec, bottom: bool | str, rule: str = "product", bound: str = "sound", guard: str = "none", inner: str = "law") -> DataFrame:
+    """``cells`` with ``p1``, ``p2``, ``live`` and ``certain``; see ``label_text``. Cells of several levels are labelled in one
+    projection, with a text such as "level = 7" for ``bottom``."""
+    text = label_text(q, spec, bottom if isinstance(bottom, str) else str(bottom).lower(), rule, bound, guard, inner)
+    return cells.withColumn("__label", F.expr(text)).select(*cells.columns, "__label.*")
+
+
+def inside(place, spec: GridSpec, level: int | str, whole: bool | str) -> Column:
+    """Cells of a level that overlap a place, or lie in it whole; level may be a column, whole a condition."""
+    overlap, within = [], []
     for i, low, side, a, b in zip(spec.indexes, spec.low, spec.side, place.low, place.high):
-        w = side / spec.across(level)
-        start, end = low + F.col(i) * w, low + (F.col(i) + 1) * w
-        ok = ok & ((start >= a - 1e-9) & (end <= b + 1e-9) if whole else (start < b) & (end > a))
-    return ok
+        w = number(side / spec.across(level)) if isinstance(level, int) else f"({number(side)} / pow({number(spec.branch)}, {level} - 1))"
+        start, end = f"{number(low)} + {i} * {w}", f"{number(low)} + ({i} + 1) * {w}"
+        within.append(f"{start} >= {number(a - 1e-9)} AND {end} <= {number(b + 1e-9)}")
+        overlap.append(f"{start} < {number(b)} AND {end} > {number(a)}")
+    if isinstance(whole, bool):
+        return F.expr(" AND ".join(within if whole else overlap))
+    return F.expr(f"CASE WHEN {whole} THEN {' AND '.join(within)} ELSE {' AND '.join(overlap)} END")
 
 
 def axis_ranges(place, spec: GridSpec) -> str:

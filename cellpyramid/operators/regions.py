@@ -3,14 +3,20 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..spec import GridSpec, Interval, RegionQuery, number
 from . import grid
 from .components import connected, durable
 
+#: Up to so many live cells are joined into regions on the driver.
+FEW = 200_000
+
 
 def reach(c: float, side: float, f: float = 1.0) -> float:
     """Distance within which cells are examined: at least a cell, more only where cells are small for the density."""
@@ -25,37 +31,117 @@ def _links(a: DataFrame, b: DataFrame, spec: GridSpec, offsets: list[tuple[int,
     return asked.join(b.select(F.col("node").alias("b"), x, y), [x, y]).select("a", "b")
 
 
+_HALF = {"edge": [(1, 0), (0, 1)], "corner": [(1, 0), (0, 1), (1, 1), (1, -1)]}
+
+
 def contiguous(live: DataFrame, spec: GridSpec, contiguity: str = "edge", engine: str = "auto") -> DataFrame:
-    """``live`` with region_id, the smallest key of the region's cells. edge: four neighbours, corner: eight."""
-    half = {"edge": [(1, 0), (0, 1)], "corner": [(1, 0), (0, 1), (1, 1), (1, -1)]}[contiguity]
+    """``live`` with region_id, the smallest key of the region's cells. edge: four neighbours, corner: eight.
+
+    engine="auto": up to ``FEW`` live cells, known from the grid or counted, are collected once and joined on the driver;
+    more by links and contraction rounds. "driver" and "distributed" force either.
+    """
+    half = _HALF[contiguity]
+    if engine not in ("auto", "driver", "distributed"):
+        raise ValueError(f"no engine named {engine}")
+    if engine == "driver" or engine == "auto" and spec.fan_out ** (spec.levels - 1) <= FEW:
+        return _joined(live, spec, half)
     nodes = durable(live.withColumn("node", grid.key(spec)))  # asked several times; the descent runs once
+    if engine == "auto" and nodes.count() <= FEW:
+        return _joined(nodes.drop("node"), spec, half)
     at = nodes.select("node", *spec.indexes)
-    found = connected(at.select("node"), _links(at, at, spec, half), engine)
+    found = connected(at.select("node"), _links(at, at, spec, half), "distributed")
     return nodes.join(found, "node").withColumnRenamed("component", "region_id").withColumnRenamed("node", "cell")
 
 
+def _joined(live: DataFrame, spec: GridSpec, half: list[tuple[int, int]]) -> DataFrame:
+    """The same from one collected table of few cells: one job, and what follows reads local rows."""
+    table = live.toArrow()
+    x, y = (table.column(i).to_pylist() for i in spec.indexes)
+    keys = sum((np.array(v, np.int64) // spec.branch**j % spec.branch * (spec.fan_out**j * spec.branch**k) for j in range(spec.levels - 1) for k, v in enumerate((x, y))), np.zeros(len(x), np.int64)).tolist()
+    at = dict(zip(zip(x, y), range(len(keys))))
+    parent = list(range(len(keys)))
+
+    def find(i: int) -> int:
+        while parent[i] != i:
+            parent[i] = parent[parent[i]]
+            i = parent[i]
+        return i
+
+    for (i, j), own in at.items():
+        for di, dj in half:
+            if (other := at.get((i + di, j + dj))) is not None:
+                a, b = find(own), find(other)
+                if keys[a] < keys[b]:
+                    parent[b] = a
+                else:
+                    parent[a] = b
+    named = table.append_column("cell", pa.array(keys, pa.int64())).append_column("region_id", pa.array([keys[find(i)] for i in range(len(keys))], pa.int64()))
+    return live.sparkSession.createDataFrame(named)
+
+
+def _rows_in_reach(offsets: list[tuple[int, int]]) -> dict[int, int]:
+    """Half width of a disc of cells in each of its rows."""
+    return {j: max(i for i, k in offsets if k == j) for j in {k for _, k in offsets}}
+
+
+def _over_rows(centres: DataFrame, cells: DataFrame, spec: GridSpec, rows: dict[int, int], value: str, how) -> DataFrame:
+    """``(node, value)``: an aggregate of ``cells(ix, iy, value)`` over the disc around each of ``centres(node, ix, iy)``.
+
+    Each centre stands in every row that its disc meets, beside that row's cells, and a window of the disc's width there
+    gathers them: a disc of radius r costs 2r + 1 rows and not their square.
+    """
+    x, y = spec.indexes
+    out = None
+    for width in sorted(set(rows.values())):
+        steps = F.explode(F.array(*[F.lit(j).cast("long") for j in sorted(rows) if rows[j] == width])).alias("__j")
+        asked = centres.select("node", x, F.col(y), steps).select("node", x, (F.col(y) + F.col("__j")).alias(y), F.lit(None).cast(cells.schema[value].dataType).alias(value))
+        both = asked.unionByName(cells.select(F.lit(None).cast("long").alias("node"), x, y, value))
+        window = Window.partitionBy(y).orderBy(x).rangeBetween(-width, width)
+        own = both.withColumn("__v", how(value).over(window)).where("node is not null and __v is not null").select("node", "__v")
+        out = own if out is None else out.unionByName(own)
+    return out.groupBy("node").agg(how("__v").alias(value))
+
+
+def _reach_links(core: DataFrame, spec: GridSpec, rows: dict[int, int]) -> DataFrame:
+    """Links ``(a, b)`` that connect the cells of ``core(node, ix, iy)`` just as all pairs within reach do.
+
+    In every row of a cell's disc it is linked to the nearest core on either side: the others on that side lie within the
+    row's own reach of each other, and neighbours in a row are linked by the middle row.
+    """
+    x, y = spec.indexes
+    out = None
+    for j in sorted(k for k in rows if k >= 0):
+        asked = core.select(F.col("node").alias("a"), F.lit(None).cast("long").alias("b"), x, (F.col(y) + j).alias(y), F.lit(None).cast("long").alias("at"))
+        both = asked.unionByName(core.select(F.lit(None).cast("long").alias("a"), F.col("node").alias("b"), x, y, F.col(x).alias("at")))
+        struct = F.when(F.col("b").isNotNull(), F.struct("at", "b"))
+        left = Window.partitionBy(y).orderBy(x).rangeBetween(-rows[j], -1 if j == 0 else 0)
+        right = Window.partitionBy(y).orderBy(x).rangeBetween(1 if j == 0 else 0, rows[j])
+        near = both.withColumns({"l": F.max(struct).over(left), "r": F.min(struct).over(right)}).where("a is not null")
+        own = near.select("a", F.explode(F.array("l.b", "r.b")).alias("b")).where("b is not null and a <> b")
+        out = own if out is None else out.unionByName(own)
+    return out.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
 def grow(live: DataFrame, bottom: DataFrame, spec: GridSpec, c: float, d: float, disc_area: str = "cells", engine: str = "auto") -> DataFrame:
     """``live`` cells that belong to a region, with region_id and is_core.
 
     A live cell is core if the density within ``d`` of its centre (over all cells there) reaches ``c``; cores within reach
     are one region, and another live cell joins the region with the smallest id of the cores that reach it. disc_area:
-    the sum of the cells' areas, or "circle" for the disc's own.
+    the sum of the cells' areas, or "circle" for the disc's own. A disc costs its rows of cells, not its cells.
     """
     offsets = grid.cells_in_reach(d, spec.cell_side)
     area = math.pi * d * d if disc_area == "circle" else len(offsets) * spec.area
     x, y = spec.indexes
+    rows = _rows_in_reach(offsets)
     live = durable(live)
-    nodes = live.select(grid.key(spec).alias("node"), x, y, "n")
-    steps = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i, j in offsets])).alias("o")
-    asked = nodes.select("node", x, y, steps).select("node", (F.col(x) + F.col("o.i")).alias(x), (F.col(y) + F.col("o.j")).alias(y))
-    around = asked.join(bottom.select(x, y, F.col("n").alias("k")), [x, y]).groupBy("node").agg(F.sum("k").alias("around"))
+    nodes = live.select(grid.key(spec).alias("node"), x, y)
+    around = _over_rows(nodes, bottom.select(x, y, F.col("n").cast("long").alias("around")), spec, rows, "around", F.sum)
     judged = durable(nodes.join(around, "node").withColumn("is_core", F.col("around") >= c * area - 1e-9))
     core = judged.where("is_core").select("node", x, y)
-    half = [o for o in offsets if o > (0, 0)]
-    roots = connected(core.select("node"), _links(core, core, spec, half), engine).withColumnRenamed("component", "region_id")
+    roots = durable(connected(core.select("node"), durable(_reach_links(core, spec, rows)), engine).withColumnRenamed("component", "region_id"))
     edge = judged.where("not is_core").select("node", x, y)
-    joined = _links(edge, core, spec, [o for o in offsets if o != (0, 0)]).join(roots.withColumnRenamed("node", "b"), "b").groupBy("a").agg(F.min("region_id").alias("region_id"))
-    members = roots.select("node", "region_id", F.lit(True).alias("is_core")).unionByName(joined.select(F.col("a").alias("node"), "region_id", F.lit(False).alias("is_core")))
+    joined = _over_rows(edge, core.join(roots, "node").select(x, y, "region_id"), spec, rows, "region_id", F.min)
+    members = roots.select("node", "region_id", F.lit(True).alias("is_core")).unionByName(joined.select("node", "region_id", F.lit(False).alias("is_core")))
     return live.withColumn("node", grid.key(spec)).join(members, "node").withColumnRenamed("node", "cell")
 
 
@@ -85,11 +171,14 @@ def in_regions(region_cells: DataFrame, regions: DataFrame) -> DataFrame:
     return region_cells.join(regions.select("region_id"), "region_id", "left_semi")
 
 
-def function(region_cells: DataFrame, name: str, attr: str | None = None) -> DataFrame:
-    """A function of each region from its cells' statistics: RANGE, COUNT, MEAN, STD or SUM of an attribute."""
+def function(region_cells: DataFrame, name: str, attr: str | float | None = None) -> DataFrame:
+    """A function of each region from its cells' statistics: RANGE, COUNT, MEAN, STD or SUM of an attribute, or DENSITY, with
+    ``attr`` the area of a cell."""
     name = name.upper()
     if name == "COUNT":
         return region_cells.groupBy("region_id").agg(F.sum("n").alias("count"))
+    if name == "DENSITY":
+        return region_cells.groupBy("region_id").agg((F.sum("n") / (F.count("*") * F.lit(float(attr)))).alias("density"))
     a = f"a_{attr}"
     n, m, s = F.col(f"{a}.n"), F.coalesce(F.col(f"{a}.m"), F.lit(0.0)), F.coalesce(F.col(f"{a}.s"), F.lit(0.0))
     if name == "RANGE":
@@ -105,6 +194,21 @@ def function(region_cells: DataFrame, name: str, attr: str | None = None) -> Dat
     raise ValueError(f"no region function named {name}")
 
 
+def point_function(points: DataFrame, region_cells: DataFrame, spec: GridSpec, q: RegionQuery, name: str, attr: str, share: float = 0.5) -> DataFrame:
+    """A function of the objects inside each region, from the points: QUANTILE of an attribute at ``share`` by a mergeable
+    sketch, or RANGE of it over the objects only that meet every condition of the query (and not all of the cells')."""
+    inside = grid.assign(points, spec).join(region_cells.select("region_id", *spec.indexes), list(spec.indexes))
+    v = F.col(attr).cast("double")
+    if name.upper() == "QUANTILE":
+        sketch = F.kll_sketch_agg_double(v)
+        return inside.where(v.isNotNull() & ~F.isnan(v)).groupBy("region_id").agg(sketch.alias("__s")).select("region_id", F.kll_sketch_get_quantile_double("__s", F.lit(float(share))).alias(f"{attr}_q"))
+    if name.upper() == "RANGE":
+        for c in q.conditions:
+            inside = inside.where(F.expr(c.within.holds(f"cast({c.attr} as double)")))
+        return inside.groupBy("region_id").agg(F.min(v).alias(f"{attr}_lo"), F.max(v).alias(f"{attr}_hi"))
+    raise ValueError(f"no function of points named {name}")
+
+
 def boundary(region_cells: DataFrame, spec: GridSpec) -> DataFrame:
     """``(region_id, ix, iy, side)``: sides of cells without a neighbour of the same region."""
     x, y = spec.indexes
@@ -128,7 +232,7 @@ def width(region_cells: DataFrame, spec: GridSpec) -> DataFrame:
         out = base
         for i, j in ((step, 0), (0, step), (step, step)):
             out = out.join(base.select("region_id", (F.col(x) - i).alias(x), (F.col(y) - j).alias(y)), ["region_id", x, y], "left_semi")
-        return out.persist()
+        return durable(out)
 
     size = 1
     while size * 2 <= spec.across():
@@ -141,9 +245,7 @@ def width(region_cells: DataFrame, spec: GridSpec) -> DataFrame:
         if squares[s].isEmpty():
             break
     sizes = [(s, df) for s, df in sorted(squares.items())]
-    all_sizes = sizes[0][1].select("region_id", F.lit(1).alias("w")).distinct()
-    for s, df in sizes[1:]:
-        all_sizes = all_sizes.unionByName(df.select("region_id", F.lit(s).alias("w")).distinct())
+    all_sizes = reduce(DataFrame.unionByName, [df.select("region_id", F.lit(s).alias("w")).distinct() for s, df in sizes])
     return all_sizes.groupBy("region_id").agg((F.max("w") * F.lit(min(spec.cell_side))).alias("width"))
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -20,12 +21,13 @@ class Answer:
     result: DataFrame  #: what the query returns: regions, or a function of each
 
 
-def run(p: Pyramid, q: RegionQuery, points: DataFrame | None = None, exactness: str = "stats", start: int = 1, rule: str = "product", bound: str = "sound",
+def run(p: Pyramid, q: RegionQuery, points: DataFrame | None = None, exactness: str = "stats", start: int | str = "auto", rule: str = "product", bound: str = "sound",
         guard: str = "none", inner: str = "law", contiguity: str = "edge", f: float = 1.0, engine: str = "auto") -> Answer:
     """Answer a region query.
 
     stats: from the pyramid alone. refine: live cells are checked on their points. auto: only those that the interval
     leaves undecided are. Regions are contiguous live cells, or grown by density where a query's distance spans cells.
+    The descent starts at the layer that ``descend.auto_start`` chooses unless ``start`` names one.
     """
     if exactness not in ("stats", "refine", "auto") or exactness != "stats" and points is None:
         raise ValueError("exactness is stats, refine or auto; the last two need points")
@@ -36,16 +38,27 @@ def run(p: Pyramid, q: RegionQuery, points: DataFrame | None = None, exactness:
         checked = unsure.join(ok, list(p.spec.indexes), "left_semi")
         live = checked if exactness == "refine" else live.where("certain").unionByName(checked)
     cells, found = regions.from_live(live, p.levels[p.spec.levels], p.spec, q, contiguity, f, engine)
-    result = found if q.returns[0] == "REGION" else regions.function(cells, *q.returns)
+    name = q.returns[0].upper()
+    if name == "REGION":
+        result = found
+    elif name in ("QUANTILE", "EXACT_RANGE"):
+        if points is None:
+            raise ValueError(f"{name} needs the points")
+        result = regions.point_function(points, cells, p.spec, q, name.removeprefix("EXACT_"), *q.returns[1:])
+    else:
+        result = regions.function(cells, name, p.spec.area if name == "DENSITY" else q.returns[1] if len(q.returns) > 1 else None)
     return Answer(live, cells, found, result)
 
 
-def run_many(p: Pyramid, queries: dict[int, RegionQuery], **how) -> DataFrame:
-    """``(query_id, ix, iy)``: live cells of several queries over one pyramid, each level scanned once if it is persisted."""
-    out = None
-    for k, q in queries.items():
-        own = descend.levelwise(p, q, **how).select(F.lit(k).alias("query_id"), *p.spec.indexes)
-        out = own if out is None else out.unionByName(own)
-    if out is None:
+def run_many(p: Pyramid, queries: dict[int, RegionQuery], start: int | str = "auto", **how) -> DataFrame:
+    """``(query_id, ix, iy)``: live cells of several queries over one pyramid.
+
+    Queries that differ in numbers only are one descent over a product of cells with the small table of their parameters;
+    others are a union of descents.
+    """
+    if not queries:
         raise ValueError("no queries")
-    return out
+    params = descend.Parameters.of(queries, p.spec)
+    if params and not set(how) - {"bound", "guard"}:
+        return descend.levelwise_many(p, params, start, **how)
+    return reduce(DataFrame.unionByName, [descend.levelwise(p, q, start, **how).select(F.lit(k).cast("long").alias("query_id"), *p.spec.indexes) for k, q in queries.items()])

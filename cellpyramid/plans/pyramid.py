@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import dataclasses
 import json
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -23,6 +23,17 @@ class Pyramid:
     spec: GridSpec
     options: BuildOptions
     levels: dict[int, DataFrame]
+    _joined: dict[tuple[int, int], DataFrame] = field(default_factory=dict, repr=False, compare=False)
+
+    def cells(self, first: int, last: int) -> DataFrame:
+        """Cells of some levels as one table with their level, kept for later queries.
+
+        Several levels meet in a few tasks: a projection above is then planned once and not pushed into each of them.
+        """
+        if (first, last) not in self._joined:
+            parts = [self.levels[k].selectExpr(f"{k} AS level", *self.levels[first].columns) for k in range(first, last + 1)]
+            self._joined[first, last] = reduce(DataFrame.union, parts).coalesce(4) if len(parts) > 1 else parts[0]
+        return self._joined[first, last]
 
     @classmethod
     def build(cls, points: DataFrame, spec: GridSpec, options: BuildOptions = BuildOptions(), tested: bool = True) -> Pyramid:
@@ -52,6 +63,7 @@ class Pyramid:
         """Keep all levels in memory, spilling to disk; each is computed from the one below."""
         for level in sorted(self.levels, reverse=True):
             self.levels[level] = self.levels[level].persist()
+        self._joined.clear()
         return self
 
     def unpersist(self) -> None:

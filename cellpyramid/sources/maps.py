@@ -80,8 +80,9 @@ def _houses(d: Dialect) -> str:
     return f"select oid, {x} as x, {y} as y, (case when nk % 2 = 0 then 225000e0 else 400000e0 end) + 50000e0 * z as price, {days} / 365e0 as age, nk as place from ({inner}) as t"
 
 
-def _clusters(d: Dialect, n: int) -> str:
-    inner = f"select o_orderkey as oid, cast(floor({d.u('o_orderkey', 3)} / 0.15e0) as bigint) as j, {d.u('o_orderkey', 1)} as u1, {d.u('o_orderkey', 2)} as u2 from orders where o_orderkey < {n}"
+def _clusters(d: Dialect, n: int | None = None) -> str:
+    """Points of six planted clusters: a published size, or one for every order."""
+    inner = f"select o_orderkey as oid, cast(floor({d.u('o_orderkey', 3)} / 0.15e0) as bigint) as j, {d.u('o_orderkey', 1)} as u1, {d.u('o_orderkey', 2)} as u2 from orders where {f'o_orderkey < {n}' if n else 'o_orderkey is not null'}"
     place = lambda i: " ".join([f"case j {' '.join(f'when {k} then {c[i - 1]}e0 + 6e0 * u{i}' for k, c in enumerate(CLUSTERS))}", f"else 64e0 * u{i} end"])
     return f"select oid, {place(1)} as x, {place(2)} as y from ({inner}) as t"
 
@@ -108,7 +109,7 @@ def _vectors(d: Dialect) -> str:
 
 BUILDERS = {
     "ds1": lambda d: _ds(d, "ds1"), "ds1b": lambda d: _ds(d, "ds1b"), "ds2": lambda d: _ds(d, "ds2"), "houses": _houses,
-    "lineitem": _lineitem, "events": _events, "vectors": _vectors, **{f"clusters{n}": (lambda d, n=n: _clusters(d, n)) for n in SIZES},
+    "lineitem": _lineitem, "events": _events, "vectors": _vectors, "clusters": _clusters, **{f"clusters{n}": (lambda d, n=n: _clusters(d, n)) for n in SIZES},
     **{f"squares{w}": (lambda d, w=w: _squares(d, w)) for w in range(3, 17)},
 }
 TABLES = {"ds1": ("events",), "ds1b": ("events",), "ds2": ("events",), "events": ("events",), "houses": ("orders", "customer"), "lineitem": ("lineitem",), "vectors": ("embeddings",)}

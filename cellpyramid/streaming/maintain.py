@@ -31,15 +31,34 @@ def maintain(stream: DataFrame, path: str, spec: GridSpec, attrs: Sequence[str],
 
 
 def current(spark: SparkSession, path: str, spec: GridSpec, attrs: Sequence[str]) -> Pyramid:
-    """The pyramid of all batches so far."""
+    """The pyramid of all batches so far: batches of a cell are pooled by sums, with map-side combination."""
     rows = spark.read.parquet(path).drop("batch")
-    joined = rows.groupBy(*spec.indexes).agg(F.sum("n").alias("n"), *[F.collect_list(f"a_{a}").alias(f"c_{a}") for a in attrs])
-    low = joined.select(*spec.indexes, "n", *[
-        F.struct(*[stats.pooled(F.col(f"c_{a}"))[k].alias(k) for k in ("n", "m", "s", "min", "max")], F.lit("NONE").alias("fit")).alias(f"a_{a}") for a in attrs
+    keys = list(spec.indexes)
+    sums = []
+    for a in attrs:
+        n, m = F.col(f"a_{a}.n"), F.coalesce(F.col(f"a_{a}.m"), F.lit(0.0))
+        sums += [F.sum(n).alias(f"__n_{a}"), (F.sum(n * m) / F.sum(n)).alias(f"__m_{a}"), F.min(f"a_{a}.min").alias(f"__lo_{a}"), F.max(f"a_{a}.max").alias(f"__hi_{a}")]
+    means = rows.groupBy(*keys).agg(F.sum("n").alias("n"), *sums)
+    spread = rows.join(means.select(*keys, *[f"__m_{a}" for a in attrs]), keys).groupBy(*keys).agg(
+        F.count("*").alias("__batches"),
+        *[F.sum(F.coalesce(F.col(f"a_{a}.n") * (F.pow(f"a_{a}.s", F.lit(2)) + F.pow(F.col(f"a_{a}.m") - F.col(f"__m_{a}"), 2)), F.lit(0.0))).alias(f"__q_{a}") for a in attrs],
+    )
+    low = means.join(spread, keys).select(*keys, "n", *[
+        F.struct(F.col(f"__n_{a}").alias("n"), F.col(f"__m_{a}").alias("m"), F.sqrt(F.col(f"__q_{a}") / F.when(F.col(f"__n_{a}") > 0, F.col(f"__n_{a}"))).alias("s"),
+                 F.col(f"__lo_{a}").alias("min"), F.col(f"__hi_{a}").alias("max"), F.lit("NONE").alias("fit")).alias(f"a_{a}") for a in attrs
     ])
     return Pyramid.above(low, spec, BuildOptions(tuple(attrs)))
 
 
+def closed(stream: DataFrame, folder: str, at: str = "2999-01-01") -> DataFrame:
+    """A stream of finite input with a last row far in the future, whose other columns are zero or null: it moves the
+    watermark past every window, so that append mode writes each of them once. Its own window stays open."""
+    spark = stream.sparkSession
+    end = spark.createDataFrame([(at,)], "ts string").select(*[F.col("ts").cast("timestamp").alias("ts") if f.name == "ts" else F.lit(0.0 if f.dataType.simpleString() == "double" else None).cast(f.dataType).alias(f.name) for f in stream.schema])
+    end.coalesce(1).write.mode("overwrite").parquet(folder)
+    return stream.unionByName(spark.readStream.schema(end.schema).parquet(folder))
+
+
 def windowed(rows: DataFrame, spec: GridSpec, size: str, slide: str | None = None, watermark: str = "1 hour") -> DataFrame:
     """Counts of cells in tumbling or sliding windows of ``ts``; rows later than the watermark are dropped in append mode."""
     placed = grid.assign(rows.withWatermark("ts", watermark), spec)

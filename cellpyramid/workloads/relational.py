@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, Window
@@ -10,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import registered
 from ..operators import grid
+from ..operators.components import shared_folder
 from ..sources import maps
 from ..streaming import maintain
 from . import sql as S
@@ -39,13 +39,13 @@ def join_left(spark, sf_dir):
     return c.join(o, c.c_custkey == o.o_custkey, "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("orders"))
 
 
-_TWO = S.with_(S.pts("ds1"), f"c AS (SELECT ix, iy, count(*) AS n FROM {S.cells(SPEC)} GROUP BY ix, iy)", "a AS (SELECT ix, iy, n FROM c WHERE n >= 20)", "b AS (SELECT ix, iy, n FROM c WHERE n <= 30)")
+_TWO = S.with_(S.pts("ds1"), f"c AS (SELECT ix, iy, count(*) AS n FROM {S.cells(SPEC)} GROUP BY ix, iy)", "a AS (SELECT ix, iy, n FROM c WHERE n >= 5)", "b AS (SELECT ix, iy, n FROM c WHERE n <= 60)")
 
 
 def _two(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     s = setting(spark, sf_dir)
     c = grid.assign(s.points, s.spec).groupBy("ix", "iy").agg(F.count("*").alias("n"))
-    return c.where("n >= 20"), c.where("n <= 30")
+    return c.where("n >= 5"), c.where("n <= 60")
 
 
 @register("op_join_full", _TWO + "SELECT ix, iy, a.n AS n_a, b.n AS n_b FROM a FULL JOIN b USING (ix, iy)")
@@ -94,12 +94,12 @@ def join_interval(spark, sf_dir):
     return c.join(places, meets).groupBy("place").agg(F.count("*").alias("cells"), F.sum("n").alias("n"))
 
 
-@register("op_join_asof", "SELECT e.event_id, max(p.ts) AS before FROM events e LEFT JOIN (SELECT user_id, ts FROM events WHERE event_id % 10 = 0) p ON p.user_id = e.user_id and p.ts <= e.ts GROUP BY e.event_id, e.ts")
+@register("op_join_asof", "SELECT e.event_id, max(p.ts) AS before FROM events e LEFT JOIN (SELECT user_id, ts FROM events WHERE event_type = 'purchase') p ON p.user_id = e.user_id and p.ts <= e.ts GROUP BY e.event_id, e.ts")
 def join_asof(spark, sf_dir):
-    """The last snapshot at or before each event, by one window over both sides together."""
-    e = read(spark, sf_dir, "events", "event_id", "user_id", "ts")
+    """The last purchase of a user at or before each event, by one window over both sides together."""
+    e = read(spark, sf_dir, "events", "event_id", "user_id", "ts", "event_type")
     both = e.select("event_id", "user_id", "ts", F.lit(1).alias("side"), F.lit(None).cast("timestamp_ntz").alias("snap")).unionByName(
-        e.where("event_id % 10 = 0").select(F.lit(None).cast("long").alias("event_id"), "user_id", "ts", F.lit(0).alias("side"), F.col("ts").alias("snap"))
+        e.where("event_type = 'purchase'").select(F.lit(None).cast("long").alias("event_id"), "user_id", "ts", F.lit(0).alias("side"), F.col("ts").alias("snap"))
     )
     w = Window.partitionBy("user_id").orderBy("ts", "side").rowsBetween(Window.unboundedPreceding, 0)
     return both.withColumn("before", F.last("snap", True).over(w)).where("side = 1").select("event_id", "before")
@@ -138,10 +138,11 @@ def distinct(spark, sf_dir):
     return _event_cells(spark, sf_dir).groupBy("event_type").agg(F.countDistinct(F.col("ix") * 1000 + F.col("iy")).alias("cells"))
 
 
-@register("op_approx_distinct")
+@register("op_approx_distinct", "SELECT event_type, count(DISTINCT user_id) AS users, true AS near FROM events GROUP BY event_type")
 def approx_distinct(spark, sf_dir):
-    """Users of each type by sketch."""
-    return read(spark, sf_dir, "events", "event_type", "user_id").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"))
+    """Users of each type, exactly and by sketch; near: the sketch is within three of its standard errors."""
+    found = read(spark, sf_dir, "events", "event_type", "user_id").groupBy("event_type").agg(F.countDistinct("user_id").alias("users"), F.approx_count_distinct("user_id", 0.02).alias("sketch"))
+    return found.select("event_type", "users", (F.abs(F.col("sketch") - F.col("users")) <= 0.06 * F.col("users")).alias("near"))
 
 
 _CELLS = S.with_(S.pts("ds1"), f"c AS (SELECT ix, iy, count(*) AS n FROM {S.cells(SPEC)} GROUP BY ix, iy)")
@@ -260,20 +261,26 @@ def sql_views(spark, sf_dir):
     return spark.sql(f"SELECT count(*) AS cells, sum(n) AS n FROM pyramid_level_{s.spec.levels}")
 
 
-@register("op_quantile_sketch")
+@register("op_quantile_sketch", S.with_(S.pts("ds1")) + f"SELECT ix, iy, count(*) AS n, true AS near FROM {S.cells(SPEC, 3)} GROUP BY ix, iy")
 def quantile_sketch(spark, sf_dir):
-    """Quartiles of cells by mergeable sketches."""
+    """Quartiles of upper cells from the merged sketches of bottom cells; near: the ranks are within 5 % of the quartiles."""
     s = setting(spark, sf_dir)
-    placed = grid.assign(s.points, s.spec, 3)
-    return placed.groupBy("ix", "iy").agg(F.percentile_approx("price", [0.25, 0.5, 0.75], 1000).alias("q")).select("ix", "iy", "q")
+    placed = grid.assign(s.points, s.spec)
+    shrink = s.spec.branch ** (s.spec.levels - 3)
+    up = [F.floor(F.col(i) / shrink).cast("long").alias(i) for i in ("ix", "iy")]
+    bottom = placed.groupBy("ix", "iy").agg(F.kll_sketch_agg_double("price").alias("sketch"))
+    merged = bottom.select(*up, "sketch").groupBy("ix", "iy").agg(F.kll_merge_agg_double("sketch").alias("sketch"))
+    quartiles = merged.select("ix", "iy", F.array(*[F.kll_sketch_get_quantile_double("sketch", F.lit(p)) for p in (0.25, 0.5, 0.75)]).alias("q"))
+    ranks = placed.select(*up, "price").join(quartiles, ["ix", "iy"]).groupBy("ix", "iy").agg(F.count("*").alias("n"), *[(F.count_if(F.col("price") <= F.col("q")[k]) / F.count("*")).alias(f"r{k}") for k in range(3)])
+    near = [F.abs(F.col(f"r{k}") - p) <= 0.05 for k, p in enumerate((0.25, 0.5, 0.75))]
+    return ranks.select("ix", "iy", "n", (near[0] & near[1] & near[2]).alias("near"))
 
 
 # ---------------------------------------------------------------------------------------------- streams
 
 
 def _folder(spark) -> str:
-    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="stream-")
-    return f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 @register("stream_pyramid", _EV.replace("c AS", "unused AS") + " UNION ALL ".join(f"SELECT {k} AS level, ix, iy, n, round(m, 6) AS m FROM (SELECT ix, iy, {S.stats('value')} FROM {S.cells(EVENT_GRID, k)} GROUP BY ix, iy)" for k in range(1, EVENT_GRID.levels + 1)))
@@ -294,22 +301,27 @@ def _stream_points(spark, sf_dir) -> DataFrame:
 
 @register("stream_windowed", _EV.replace("c AS", "unused AS") + f"SELECT start, ix, iy, n, m FROM (SELECT epoch_us(date_trunc('day', ts)) AS start, ix, iy, count(*) AS n, round(avg(value), 6) AS m FROM (SELECT e.ts, c.* FROM {S.cells(EVENT_GRID)} c JOIN events e ON e.event_id = c.oid) GROUP BY 1, 2, 3)")
 def stream_windowed(spark, sf_dir):
-    """Cells of daily windows; complete mode keeps the windows that no later row has closed."""
-    stream = maintain.windowed(_stream_points(spark, sf_dir), EVENT_GRID, "1 day")
-    name = f"windowed_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{_folder(spark)}/state").outputMode("complete").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return rounded(spark.table(name).withColumn("start", F.unix_micros("start")))
+    """Cells of daily windows, each written once when the watermark has passed it."""
+    folder = _folder(spark)
+    stream = maintain.windowed(maintain.closed(_stream_points(spark, sf_dir), f"{folder}/end"), EVENT_GRID, "1 day")
+    return rounded(maintain.collect(stream, f"{folder}/out", f"{folder}/state").withColumn("start", F.unix_micros("start")))
 
 
 @register("stream_session", "SELECT user_id, count(*) AS sessions, cast(sum(n) as bigint) AS n FROM (SELECT user_id, s, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 21600000000 THEN 0 ELSE 1 END AS new FROM events)) GROUP BY 1, 2) GROUP BY user_id")
 def stream_session(spark, sf_dir):
-    """Sessions of users."""
-    stream = maintain.sessions(_stream_points(spark, sf_dir))
-    name = f"sessions_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{_folder(spark)}/state").outputMode("complete").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name).groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))
+    """Sessions of users, each written once when the watermark has passed it."""
+    folder = _folder(spark)
+    stream = maintain.sessions(maintain.closed(_stream_points(spark, sf_dir), f"{folder}/end"))
+    found = maintain.collect(stream, f"{folder}/out", f"{folder}/state").where("user_id is not null")
+    return found.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))
+
+
+@register("stream_sliding", _EV.replace("c AS", "unused AS") + f"SELECT start, ix, iy, count(*) AS n, round(avg(value), 6) AS m FROM (SELECT epoch_us(date_trunc('day', ts)) - k * 43200000000 + CASE WHEN epoch_us(ts) - epoch_us(date_trunc('day', ts)) >= 43200000000 THEN 43200000000 ELSE 0 END AS start, c.* FROM {S.cells(EVENT_GRID)} c JOIN events e ON e.event_id = c.oid, generate_series(0, 1) AS g(k)) GROUP BY 1, 2, 3")
+def stream_sliding(spark, sf_dir):
+    """Cells of windows of a day that start every half day."""
+    folder = _folder(spark)
+    stream = maintain.windowed(maintain.closed(_stream_points(spark, sf_dir), f"{folder}/end"), EVENT_GRID, "1 day", "12 hours")
+    return rounded(maintain.collect(stream, f"{folder}/out", f"{folder}/state").withColumn("start", F.unix_micros("start")))
 
 
 @register("stream_dedup", "SELECT count(*) AS n, count(DISTINCT event_id) AS ids FROM events")

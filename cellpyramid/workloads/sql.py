@@ -88,13 +88,19 @@ def descent(spec: GridSpec, need: float, start: int = 1) -> list[str]:
     ]
 
 
+def closure(nodes: str) -> str:
+    """CTE closure (recursive): every cell a of ``nodes`` with the smallest cell b that it reaches over adj(a, b); labels
+    spread from cell to cell, and only the least is kept for each."""
+    return f"closure(a, b) USING KEY (a) AS (SELECT cell, cell FROM {nodes} UNION SELECT j.b, min(c.b) FROM closure c JOIN adj j ON c.a = j.a JOIN recurring.closure o ON o.a = j.b WHERE c.b < o.b GROUP BY j.b)"
+
+
 def components(source: str = "live", contiguity: str = "edge") -> list[str]:
     """CTE reg (recursive): source with region_id, the smallest key of its component."""
     near = "abs(p.ix - q.ix) + abs(p.iy - q.iy) = 1" if contiguity == "edge" else "greatest(abs(p.ix - q.ix), abs(p.iy - q.iy)) = 1"
     return [
         f"adj AS (SELECT p.cell AS a, q.cell AS b FROM {source} p JOIN {source} q ON {near})",
-        f"closure(a, b) AS (SELECT cell, cell FROM {source} UNION SELECT c.a, j.b FROM closure c JOIN adj j ON c.b = j.a)",
-        f"reg AS (SELECT s.*, r.region_id FROM {source} s JOIN (SELECT a, min(b) AS region_id FROM closure GROUP BY a) r ON s.cell = r.a)",
+        closure(source),
+        f"reg AS (SELECT s.*, r.b AS region_id FROM {source} s JOIN closure r ON s.cell = r.a)",
     ]
 
 

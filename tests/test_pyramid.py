@@ -36,7 +36,7 @@ def test_conflict_rules(spark):
 
 def test_interval_cases(spark):
     rows = [(30, 0.5), (31, 0.5), (100, 0.03), (100, 0.97), (20, 0.0), (20, 1.0), (100, 0.0), (100, 1.0)]
-    df = spark.createDataFrame(rows, "n long, p double").withColumn("iv", label.interval_given_share(F.col("n"), F.col("p"), 0.1))
+    df = spark.createDataFrame(rows, "n long, p double").withColumn("iv", F.expr(label.interval_given_share("n", "p", 0.1)))
     got = {(r["n"], r["p"]): r["iv"] for r in df.collect()}
 
     def quantile(pmf, t):
