@@ -42,7 +42,7 @@ def main() -> None:
         keep(f"{name}_query", lambda p=pyramid, q=q: engine.run(p, q).result)
         keep(f"{name}_full_scan", lambda p=points, s=spec, q=q: full_scan.run(p, s, q)[1])
         pyramid.unpersist()
-    for n in (maps.SIZES[0], maps.SIZES[-1]):
+    for n in maps.SIZES:
         points = maps.points(spark, sf_dir, f"clusters{n}").persist()
         points.count()
         pyramid = Pyramid.build(points, maps.square(6)).persist()
@@ -54,7 +54,7 @@ def main() -> None:
         keep(f"sweep{n}_cf_tree", lambda p=points: cf_tree.run(p, 6))
         pyramid.unpersist()
     points = maps.points(spark, sf_dir, f"clusters{maps.SIZES[0]}").persist()
-    keep(f"sweep{maps.SIZES[0]}_medoid_search", lambda: medoid_search.run(points, 6, restarts=1, failures=24))
+    keep(f"sweep{maps.SIZES[0]}_medoid_search", lambda: medoid_search.run(points, 6, restarts=1))
     print(json.dumps({"metric": "sum_of_headline_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in took.items()}, "sf": sf_dir.rsplit("sf", 1)[-1]}))
 
 
