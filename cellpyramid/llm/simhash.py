@@ -203,6 +203,15 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 2, sample: in
     return rows.join(known, "fp").select("doc_id", "fp", "component_id")
 
 
+def keep_first(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` whose doc_id is the smallest of its component of ``near_duplicates``, with all their columns.
+
+    Repeated doc_ids and rows without one are treated as in ``keep_one``.
+    """
+    found = near_duplicates(docs.where("doc_id is not null").select("doc_id", "text"))
+    return _rows(docs, found.where("doc_id = component_id").select("doc_id").distinct())
+
+
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` whose doc_id is the smallest of its component of near copies, with all their columns.
 
@@ -210,7 +219,12 @@ def keep_one(docs: DataFrame) -> DataFrame:
     ``near_duplicates``. Of rows that repeat a kept doc_id the one with the smallest text stays (null first, then by the
     other plain columns in order). Rows without a doc_id cannot be named by a component and stay.
     """
-    kept = near_copies.components(docs.where("doc_id is not null")).where("node = component_id").select(F.col("node").alias("doc_id")).distinct()
+    found = near_copies.components(docs.where("doc_id is not null"))
+    return _rows(docs, found.where("node = component_id").select(F.col("node").alias("doc_id")).distinct())
+
+
+def _rows(docs: DataFrame, kept: DataFrame) -> DataFrame:
+    """One row of ``docs`` for each doc_id of ``kept``, and the rows without a doc_id."""
     plain = [c for c, kind in docs.dtypes if kind.split("(")[0] in ("string", "bigint", "int", "double", "float", "boolean", "date", "timestamp", "decimal")]
     order = F.struct("text", *[F.col(f"`{c}`") for c in plain if c not in ("text", "doc_id")])
     whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])

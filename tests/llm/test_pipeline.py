@@ -66,6 +66,27 @@ def test_near_copies_match_brute_force(spark):
     assert {r["node"] for r in small.where("node = component_id").collect()} == kept
 
 
+def test_pipeline_keeps_one_of_each_component_of_fingerprints(spark, data):
+    rng, texts = random.Random(8), []
+    for size in (3, 20, 400):
+        for _ in range(4):
+            base = [f"w{rng.randrange(400)}" for _ in range(size)]
+            texts.append(" ".join(base))
+            for edits in (0, 1, 1, 2, 6):
+                copy = list(base)
+                for at in rng.sample(range(size), min(size, edits)):
+                    copy[at] = f"x{rng.randrange(10**6)}"
+                texts.append(" ".join(copy))
+    texts += ["", "  "]
+    prints = [simhash.fingerprint(t.encode()) for t in texts]
+    least = list(range(len(texts)))
+    for _ in texts:  # until nothing changes: the smallest id reached over links of two bits
+        least = [min(least[j] for j in range(len(texts)) if bin(prints[i] ^ prints[j]).count("1") <= 2) for i in range(len(texts))]
+    docs = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = {r["doc_id"] for r in corpus_pipeline.deduplicate(spark, docs, data).collect()}
+    assert kept == set(least) and 12 < len(kept) < len(texts)
+
+
 COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
 
 
