@@ -80,3 +80,23 @@ def test_shards_hold_the_stream_whatever_the_files_and_batches(spark, data, tmp_
 def test_wide_vocabularies_take_four_bytes():
     layout = token_shards.Layout()
     assert [layout.for_vocabulary(n).stride for n in (50_000, 65_535, 65_536, 200_000)] == [1024, 1024, 2048, 2048]
+
+
+def test_a_text_is_encoded_in_one_call():
+    """Rare words used to cost a call each."""
+    with open(token_shards.DEFAULT_VOCABULARY, "rb") as f:
+        content = f.read()
+    text, calls = "a few   words, x9q zz1 \n\t of which \u00e9t\u00e9 many are rare" * 3, []
+    for width in (2, 4):
+        tokeniser = token_shards.Tokeniser(content, width)
+        inner = tokeniser.encoding
+        want = inner.encode_ordinary(text)
+
+        class Counted:
+            def encode_ordinary(self, t):
+                calls.append(t)
+                return inner.encode_ordinary(t)
+
+        tokeniser.encoding = Counted()
+        assert np.frombuffer(tokeniser.packed(text), f"<u{width}").tolist() == want and tokeniser.packed("") == b""
+    assert calls == [text, "", text, ""]
